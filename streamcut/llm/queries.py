@@ -3,18 +3,49 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import packing
+from . import exact_dedup, jaccard, mixing, packing, quality, secret_scan
 from .common import table
 
 
+def op1_automaton_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.scan(table(spark, sf_dir, "documents"))
+
+
 def op3_differencing_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op6_grace_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return exact_dedup.dedup(table(spark, sf_dir, "documents"))
+
+
+def op7_line_chain_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.assess(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+
+
+def op8_entropy_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mixed = mixing.mix(table(spark, sf_dir, "documents"))
+    return mixed.select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), "taken")
+
+
+def op9_token_group_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = jaccard.components(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "n_shingles", "component_id")
+
+
 def queries() -> dict:
-    return {"op3_differencing_pack": op3_differencing_pack}
+    return {
+        "op1_automaton_secrets": op1_automaton_secrets,
+        "op3_differencing_pack": op3_differencing_pack,
+        "op6_grace_exact_dedup": op6_grace_exact_dedup,
+        "op7_line_chain_quality": op7_line_chain_quality,
+        "op8_entropy_mixing": op8_entropy_mixing,
+        "op9_token_group_join": op9_token_group_join,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op6_grace_exact_dedup": exact_dedup.ORACLE, "op8_entropy_mixing": mixing.ORACLE}
