@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, jaccard, mixing, packing, quality, secret_scan
+from . import exact_dedup, jaccard, licenses, mixing, packing, quality, secret_scan
 from .common import table
 
 
@@ -17,6 +17,10 @@ def op3_differencing_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op4_dice_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents"))
+
+
 def op6_grace_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.dedup(table(spark, sf_dir, "documents"))
 
@@ -40,6 +44,7 @@ def queries() -> dict:
     return {
         "op1_automaton_secrets": op1_automaton_secrets,
         "op3_differencing_pack": op3_differencing_pack,
+        "op4_dice_licenses": op4_dice_licenses,
         "op6_grace_exact_dedup": op6_grace_exact_dedup,
         "op7_line_chain_quality": op7_line_chain_quality,
         "op8_entropy_mixing": op8_entropy_mixing,
@@ -48,4 +53,8 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op6_grace_exact_dedup": exact_dedup.ORACLE, "op8_entropy_mixing": mixing.ORACLE}
+    return {
+        "op4_dice_licenses": licenses.oracle(),
+        "op6_grace_exact_dedup": exact_dedup.ORACLE,
+        "op8_entropy_mixing": mixing.ORACLE,
+    }
