@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, jaccard, licenses, mixing, packing, quality, secret_scan
+from . import exact_dedup, jaccard, licenses, mixing, packing, pii, quality, secret_scan
 from .common import table
 
 
@@ -13,6 +13,10 @@ def op1_automaton_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.scan(table(spark, sf_dir, "documents"))
 
 
+def op2_boosted_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.scan(table(spark, sf_dir, "documents"))
+
+
 def op3_differencing_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
@@ -43,6 +47,7 @@ def op9_token_group_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict:
     return {
         "op1_automaton_secrets": op1_automaton_secrets,
+        "op2_boosted_pii": op2_boosted_pii,
         "op3_differencing_pack": op3_differencing_pack,
         "op4_dice_licenses": op4_dice_licenses,
         "op6_grace_exact_dedup": op6_grace_exact_dedup,
