@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, jaccard, licenses, mixing, packing, pii, quality, secret_scan
+from . import exact_dedup, jaccard, licenses, lm_score, mixing, packing, pii, quality, secret_scan
 from .common import table
 
 
@@ -44,6 +44,10 @@ def op9_token_group_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_shingles", "component_id")
 
 
+def op10_context_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.score(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     return {
         "op1_automaton_secrets": op1_automaton_secrets,
@@ -54,6 +58,7 @@ def queries() -> dict:
         "op7_line_chain_quality": op7_line_chain_quality,
         "op8_entropy_mixing": op8_entropy_mixing,
         "op9_token_group_join": op9_token_group_join,
+        "op10_context_tree_score": op10_context_tree_score,
     }
 
 
