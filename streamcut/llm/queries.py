@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, jaccard, licenses, lm_score, mixing, packing, pii, quality, secret_scan
+from . import exact_dedup, jaccard, licenses, lm_score, mixing, packing, pii, quality, secret_scan, substring_dedup
 from .common import table
 
 
@@ -25,6 +25,10 @@ def op4_dice_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"))
 
 
+def op5_recompression_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.cut_repeats(table(spark, sf_dir, "documents"))
+
+
 def op6_grace_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.dedup(table(spark, sf_dir, "documents"))
 
@@ -54,6 +58,7 @@ def queries() -> dict:
         "op2_boosted_pii": op2_boosted_pii,
         "op3_differencing_pack": op3_differencing_pack,
         "op4_dice_licenses": op4_dice_licenses,
+        "op5_recompression_repeats": op5_recompression_repeats,
         "op6_grace_exact_dedup": op6_grace_exact_dedup,
         "op7_line_chain_quality": op7_line_chain_quality,
         "op8_entropy_mixing": op8_entropy_mixing,
