@@ -9,10 +9,10 @@ one class.  Two classes link when 100 * intersection >= 75 * union.
 2. Token-group matrix.  Rows (token, group) hold the union of each group's tokens.  Only the
    tokens that may decide are stored: in one global order, two sets that link share a token
    among the first (1 - 0.75) parts of each.  Very frequent tokens come last in that order.
-3. Bounds.  A class meets the groups whose unions share such a token.  For a group of one,
-   what the first parts show bounds the intersection from both sides; for a larger group the
-   whole of the class's tokens is counted against the whole union.
-4. Opening.  Only groups that still qualify are opened and their members compared exactly.
+3. Bounds.  A class meets the groups whose unions share such a token.  What the first parts
+   share bounds the intersection with any member; most groups are out here.
+4. Opening.  Only groups that still qualify are opened: their members are bounded one by one in
+   the same way, and those that remain are compared exactly.
 
 Links found in 1 and 4 join classes to components.  No pair within a group is enumerated, no
 candidate is capped, and every bound is exact, so no link between components is lost.
@@ -67,7 +67,7 @@ def first_part(n: int, percent: int = PERCENT) -> int:
     return n + (-n * percent) // 100 + 1
 
 
-DESCRIBED = "doc_id long, sid long, n long, mins array<long>, firsts array<long>"
+DESCRIBED = "doc_id long, sid long, n long, last long, mins array<long>, firsts array<long>"
 
 
 def _lists(arrays: list) -> pa.Array:
@@ -79,12 +79,15 @@ def _lists(arrays: list) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat, pa.int64()), mask=mask)
 
 
-def _first_tokens(tokens: np.ndarray, hot: np.ndarray) -> np.ndarray:
-    """The tokens that decide, in the global order: by hash, frequent ones last."""
+def _first_tokens(tokens: np.ndarray, hot: np.ndarray) -> tuple[np.ndarray, int]:
+    """The tokens that decide, in the global order (by hash, frequent ones last), and the place
+    of their last one in that order."""
+    k, late = first_part(len(tokens)), None
     if len(hot):
         late = hot[np.minimum(np.searchsorted(hot, tokens), len(hot) - 1)] == tokens
         tokens = np.concatenate((tokens[~late], tokens[late]))
-    return tokens[: first_part(len(tokens))]
+    behind = late is not None and k > len(late) - int(late.sum())
+    return tokens[:k], (int(tokens[k - 1]) >> 2) + (1 << 61) + (behind << 62)
 
 
 def _describe(hot: np.ndarray):
@@ -97,7 +100,7 @@ def _describe(hot: np.ndarray):
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                sids, sizes, mins, firsts = [], [], [], []
+                sids, sizes, mins, firsts, lasts = [], [], [], [], []
                 for data in part.column(1).to_pylist():
                     tokens = shingle_set(data or b"", cache)
                     sid = class_id(tokens) if len(tokens) else None
@@ -108,9 +111,11 @@ def _describe(hot: np.ndarray):
                     sids.append(sid)
                     sizes.append(len(tokens))
                     mins.append(np.array([mix(u ^ s).min() for s in salts]).view(np.int64) if new else None)
-                    firsts.append(_first_tokens(tokens, hot) if new else None)
-                cols = [part.column(0), pa.array(sids, pa.int64()), pa.array(sizes, pa.int64()), _lists(mins), _lists(firsts)]
-                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "sid", "n", "mins", "firsts"])
+                    first, last = _first_tokens(tokens, hot) if new else (None, None)
+                    firsts.append(first)
+                    lasts.append(last)
+                cols = [part.column(0), *(pa.array(x, pa.int64()) for x in (sids, sizes, lasts)), _lists(mins), _lists(firsts)]
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "sid", "n", "last", "mins", "firsts"])
 
     return run
 
@@ -125,6 +130,37 @@ def _whole_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays(cols, names=["sid", "n", "tokens"])
 
 
+def _needed(n, m):
+    """Least intersection of linked sets of n and m tokens."""
+    return F.ceil(PERCENT * (n + m) / F.lit(100 + PERCENT))
+
+
+def _undecided(n):
+    """Tokens of a set of n beyond its first part."""
+    return F.ceil(n * PERCENT / F.lit(100)) - 1
+
+
+def _may_link(n: str, last: str, m: str, mlast: str, shared: str):
+    """Whether two sets whose first parts share `shared` tokens can link.
+
+    Up to the earlier of the two ends every shared token has been seen, so the set whose first
+    part ends there can gain only by its tokens beyond.
+    """
+    n, last, m, mlast, shared = map(F.col, (n, last, m, mlast, shared))
+    return F.when(mlast >= last, _undecided(n)).otherwise(_undecided(m)) + shared >= _needed(n, m)
+
+
+def _group_may_hold():
+    """Whether a group's union leaves room for some member that links, by the same bound with
+    the least and largest member sizes that come into question."""
+    n, c = F.col("n"), F.col("c")
+    lo = F.greatest("lo", F.ceil(n * PERCENT / F.lit(100)))
+    hi = F.least("hi", F.floor(n * 100 / F.lit(PERCENT)))
+    own = _undecided(n) + c >= _needed(n, lo)
+    theirs = (F.col("glast") < F.col("last")) & (_undecided(hi) + c >= _needed(n, hi))
+    return (lo <= hi) & (own | theirs)
+
+
 SETS = "sid long, n long, tokens array<long>"
 
 
@@ -205,51 +241,34 @@ class Join:
         return np.sort(np.array([r[0] for r in top.collect()], np.int64))
 
     def _matrix_links(self, group_of: DataFrame) -> DataFrame:
-        firsts = self.described.where("firsts is not null").select("sid", "n", F.col("firsts").alias("tokens"))
-        members = self.classes.select("sid", "n").join(group_of, "sid", "left").withColumn("g", F.coalesce("comp", "sid"))
-        shape = members.groupBy("g").agg(F.count("*").alias("m"), F.min("n").alias("lo"), F.max("n").alias("hi"))
-        members = self.kept.put("members", members.join(shape, "g").select("sid", "n", "g", "m", "lo", "hi"))
-        posts = firsts.select("sid", "n", F.posexplode("tokens").alias("rank", "token"))
-        several = members.where("m > 1").select("sid", "g")
-        posts = posts.join(several, "sid", "left").select(
-            "token", "sid", F.coalesce("g", "sid").alias("g"), F.col("g").isNotNull().alias("many"),
-            F.col("n").cast("int").alias("n"), F.col("rank").cast("int").alias("rank"),
-        )
+        firsts = self.described.where("firsts is not null").select("sid", "n", "last", F.explode("firsts").alias("token"))
+        grouped = group_of.select("sid", F.col("comp").alias("g"))  # groups of one are named by their class, and not listed
+        posts = firsts.join(grouped, "sid", "left").select("token", "sid", "g", F.col("n").cast("int").alias("n"), "last")
         posts = posts.repartition("token").dropDuplicates(["token", "sid"])
-        unions = posts.groupBy("token", "g").agg(
-            F.first("many").alias("gmany"), F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("rank").alias("grank")
-        ).withColumnRenamed("token", "gtoken").withColumnRenamed("g", "gid")
-        met = posts.join(unions, F.col("token") == F.col("gtoken")).where(
-            (F.col("g") != F.col("gid"))
-            & F.when(F.col("gmany"), ~F.col("many") | (F.col("g") < F.col("gid"))).otherwise(~F.col("many") & (F.col("sid") < F.col("gid")))
-            & (F.col("gmany") | ((100 * F.col("lo") >= PERCENT * F.col("n")) & (100 * F.col("n") >= PERCENT * F.col("lo"))))
+        unions = posts.groupBy("token", F.coalesce("g", "sid").alias("gid"), F.col("g").isNotNull().alias("many")).agg(
+            F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("last").alias("glast")
+        )
+        mine, many = F.coalesce("g", "sid"), F.col("g").isNotNull()
+        near = lambda a, b: 100 * F.least(a, b) >= PERCENT * F.greatest(a, b)
+        met = posts.join(unions, "token").where(
+            (mine != F.col("gid"))
+            & F.when(F.col("many"), ~many | (F.col("g") < F.col("gid"))).otherwise(~many & (F.col("sid") < F.col("gid")) & near(F.col("n"), F.col("lo")))
         )
-        met = met.groupBy("sid", "gid").agg(
-            F.first("gmany").alias("gmany"), F.first("n").alias("n"), F.min("lo").alias("gn"),
-            F.count("*").alias("c"), F.max("rank").alias("rq"), F.max("grank").alias("rg"),
+        met = met.groupBy("sid", "gid", "many").agg(
+            F.first("n").alias("n"), F.first("last").alias("last"), F.count("*").alias("c"),
+            F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("glast").alias("glast"),
         )
-        # For a group of one: tokens of either side up to the last shared one that have no
-        # partner are lost for good, and the intersection must reach t / (1 + t) of both sizes.
-        need = F.ceil(PERCENT * (F.col("n") + F.col("gn")) / (100 + PERCENT))
-        most = F.col("c") + F.least(F.col("n") - F.col("rq") - 1, F.col("gn") - F.col("rg") - 1)
-        met = self.kept.put("met", met.where(F.col("gmany") | (most >= need)).select("sid", "n", "gid", "gmany"))
-        single = met.where("not gmany").select(F.col("sid").alias("a"), F.col("gid").alias("b"))
-        return self._linked(single.union(self._opened(met.where("gmany"), members)), "matrix")
-
-    def _opened(self, met: DataFrame, members: DataFrame) -> DataFrame:
-        """Pairs of a class and the members of the groups whose whole union can hold it."""
-        asked = self.kept.put("asked", met.select("sid", "gid", "n"))
-        if asked.isEmpty():
-            return asked.select(F.col("sid").alias("a"), F.col("sid").alias("b")).limit(0)
-        theirs = members.join(asked.select(F.col("gid").alias("g")).distinct(), "g", "left_semi")
-        whole = self._sets_of(theirs.select("sid").union(asked.select("sid")), "open")
-        union = whole.join(theirs.select("sid", "g"), "sid").select(F.col("g").alias("gid"), F.explode("tokens").alias("t")).distinct()
-        mine = asked.join(whole.select("sid", "tokens"), "sid").select("sid", "n", "gid", F.explode("tokens").alias("t"))
-        held = mine.join(union, ["gid", "t"]).groupBy("sid", "n", "gid").count()
-        opened = held.where(100 * F.col("count") >= PERCENT * F.col("n")).select(F.col("sid").alias("a"), "n", "gid")
-        other = members.select(F.col("sid").alias("b"), F.col("n").alias("bn"), F.col("g").alias("gid"))
-        near = (100 * F.least("n", "bn") >= PERCENT * F.greatest("n", "bn"))
-        return opened.join(other, "gid").where(near).select("a", "b")
+        met = self.kept.put("met", met.where(F.when(F.col("many"), _group_may_hold()).otherwise(_may_link("n", "last", "lo", "glast", "c"))))
+        single = met.where("not many").select(F.col("sid").alias("a"), F.col("gid").alias("b"))
+        # Open the groups that still qualify: their members, one by one, under the bound for pairs.
+        asked = met.where("many").select("sid", "gid").join(firsts, "sid").select("sid", "gid", "token", "n", "last")
+        held = firsts.join(grouped, "sid").select(
+            F.col("sid").alias("b"), F.col("g").alias("gid"), "token", F.col("n").alias("bn"), F.col("last").alias("blast")
+        )
+        opened = asked.dropDuplicates(["sid", "gid", "token"]).join(held.dropDuplicates(["b", "token"]), ["gid", "token"])
+        opened = opened.groupBy("sid", "b").agg(*[F.first(x).alias(x) for x in ("n", "last", "bn", "blast")], F.count("*").alias("c"))
+        opened = opened.where(near(F.col("n"), F.col("bn")) & _may_link("n", "last", "bn", "blast", "c"))
+        return self._linked(single.union(opened.select(F.col("sid").alias("a"), "b")), "matrix")
 
     def result(self) -> DataFrame:
         """One row per document: its set's size, its class and its component's smallest id."""
