@@ -184,17 +184,45 @@ class Join:
         texts = self.docs.join(broadcast_if_small(wanted, rows), "doc_id", "left_semi").select("text")
         return self.kept.put(f"{name}-sets", texts.mapInArrow(_whole_sets, SETS))
 
-    def _linked(self, pairs: DataFrame, name: str) -> DataFrame:
+    def _compared(self, pairs: DataFrame, sets: DataFrame, name: str) -> DataFrame:
         """Those of the pairs (a, b) whose sets link, by the exact sizes of whole sets."""
-        pairs = self.kept.put(f"{name}-pairs", pairs.distinct())
-        sets = self._sets_of(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")), name)
         a = sets.select(F.col("sid").alias("a"), F.col("tokens").alias("ta"))
         b = sets.select(F.col("sid").alias("b"), F.col("tokens").alias("tb"))
-        both = pairs.join(a, "a").join(b, "b")
+        both = pairs.select("a", "b").join(a, "a").join(b, "b")
         same = F.size(F.array_intersect("ta", "tb"))
         either = F.size("ta") + F.size("tb") - same
-        linked = both.where(100 * same >= PERCENT * either).select("a", "b")
-        return self.kept.put(f"{name}-links", linked)
+        return self.kept.put(name, both.where(100 * same >= PERCENT * either).select("a", "b"))
+
+    def _linked(self, pairs: DataFrame, name: str) -> DataFrame:
+        pairs = self.kept.put(f"{name}-pairs", pairs.distinct())
+        sets = self._sets_of(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")), name)
+        return self._compared(pairs, sets, f"{name}-links")
+
+    def _linked_in_rounds(self, pairs: DataFrame, known: DataFrame, name: str, rounds: int = 3) -> DataFrame:
+        """Links among scored pairs (a, b, score) that join different components.
+
+        The first rounds compare every class with its most promising partner only; pairs that
+        lie within one component by then need no comparison.  The last round compares all that
+        are left, so no component is missed.
+        """
+        pairs = self.kept.put(f"{name}-pairs", pairs.groupBy("a", "b").agg(F.max("score").alias("score")))
+        sets = self._sets_of(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")), name)
+        links = None
+        for r in range(rounds + 1):
+            if pairs.isEmpty():
+                break
+            ends = pairs.select("a", "b", "score", F.explode(F.array("a", "b")).alias("u"))
+            best = ends.groupBy("u").agg(F.max(F.struct("score", "a", "b")).alias("m")).select("m.a", "m.b").distinct()
+            chosen = best if r < rounds else pairs
+            found = self._compared(chosen, sets, f"{name}-links-{r}")
+            links = found if links is None else links.union(found)
+            if r < rounds:
+                comps = self._components(known.union(links), f"{name}-round{r}")
+                end = lambda x: comps.select(F.col("sid").alias(x), F.col("comp").alias(f"c{x}"))  # noqa: B023, E731
+                left = pairs.join(best, ["a", "b"], "left_anti").join(end("a"), "a", "left").join(end("b"), "b", "left")
+                left = left.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "score")
+                pairs = self.kept.put(f"{name}-left-{r}", left)
+        return known.limit(0) if links is None else links
 
     def _components(self, links: DataFrame, name: str) -> DataFrame:
         """(sid, comp): the least class reachable from each class that has a link.
@@ -240,7 +268,7 @@ class Join:
         top = seen.groupBy("t").count().where(F.col("count") >= HOT_LEAST).orderBy(F.desc("count"), "t").limit(HOT_TOKENS)
         return np.sort(np.array([r[0] for r in top.collect()], np.int64))
 
-    def _matrix_links(self, group_of: DataFrame) -> DataFrame:
+    def _matrix_links(self, group_of: DataFrame, stars: DataFrame) -> DataFrame:
         firsts = self.described.where("firsts is not null").select("sid", "n", "last", F.explode("firsts").alias("token"))
         grouped = group_of.select("sid", F.col("comp").alias("g"))  # groups of one are named by their class, and not listed
         posts = firsts.join(grouped, "sid", "left").select("token", "sid", "g", F.col("n").cast("int").alias("n"), "last")
@@ -259,7 +287,8 @@ class Join:
             F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("glast").alias("glast"),
         )
         met = self.kept.put("met", met.where(F.when(F.col("many"), _group_may_hold()).otherwise(_may_link("n", "last", "lo", "glast", "c"))))
-        single = met.where("not many").select(F.col("sid").alias("a"), F.col("gid").alias("b"))
+        likely = lambda n, m: (F.col("c") / F.greatest(n, m)).alias("score")
+        single = met.where("not many").select(F.col("sid").alias("a"), F.col("gid").alias("b"), likely("n", "lo"))
         # Open the groups that still qualify: their members, one by one, under the bound for pairs.
         asked = met.where("many").select("sid", "gid").join(firsts, "sid").select("sid", "gid", "token", "n", "last")
         held = firsts.join(grouped, "sid").select(
@@ -268,14 +297,15 @@ class Join:
         opened = asked.dropDuplicates(["sid", "gid", "token"]).join(held.dropDuplicates(["b", "token"]), ["gid", "token"])
         opened = opened.groupBy("sid", "b").agg(*[F.first(x).alias(x) for x in ("n", "last", "bn", "blast")], F.count("*").alias("c"))
         opened = opened.where(near(F.col("n"), F.col("bn")) & _may_link("n", "last", "bn", "blast", "c"))
-        return self._linked(single.union(opened.select(F.col("sid").alias("a"), "b")), "matrix")
+        opened = opened.select(F.col("sid").alias("a"), "b", likely("n", "bn"))
+        return self._linked_in_rounds(single.union(opened), stars, "matrix")
 
     def result(self) -> DataFrame:
         """One row per document: its set's size, its class and its component's smallest id."""
         self._read()
         stars = self._star_links()
         groups = self._components(stars, "groups")
-        more = self._matrix_links(groups)
+        more = self._matrix_links(groups, stars)
         comps = self._components(stars.union(more), "final")
         labelled = self.classes.select("sid", "rep").join(comps, "sid", "left").withColumn("comp", F.coalesce("comp", "sid"))
         least = labelled.groupBy("comp").agg(F.min("rep").alias("component_id"))
