@@ -81,7 +81,7 @@ def _order_by_time(spark, sf) -> DataFrame:
 
 
 def _bfs_levels(spark, sf) -> DataFrame:
-    _, arcs, _ = graph(spark, sf, "part_lattice")
+    _, arcs, _ = graph(spark, sf, "cust_supp")
     return orders.bfs_levels(arcs, spark.range(1).select(F.col("id").alias("v"))).groupBy("level").agg(F.count("*").alias("vertices"))
 
 
@@ -148,7 +148,7 @@ def _refine(spark, sf) -> DataFrame:
 
 def _spectral(spark, sf) -> DataFrame:
     _, arcs, vs = graph(spark, sf, "page_links")
-    return offline.spectral_split(arcs, vs, 20)
+    return offline.spectral_split(arcs, vs, 12)
 
 
 def _restream(spark, sf) -> DataFrame:
@@ -430,8 +430,8 @@ SELECT triangles, wedges, round(3 * triangles / wedges, 6) AS clustering FROM tr
     out["components_pages"] = head("page_links") + """,
 reach AS (SELECT v, v AS r FROM vs UNION SELECT reach.v, arcs.dst FROM reach JOIN arcs ON arcs.src = reach.r)
 SELECT comp, count(*) AS members FROM (SELECT v, min(r) AS comp FROM reach GROUP BY v) GROUP BY comp"""
-    out["bfs_levels"] = head("part_lattice") + """,
-walk AS (SELECT 0::BIGINT AS v, 0 AS level UNION SELECT arcs.dst, walk.level + 1 FROM walk JOIN arcs ON arcs.src = walk.v WHERE walk.level < 120)
+    out["bfs_levels"] = head("cust_supp") + """,
+walk AS (SELECT 0::BIGINT AS v, 0 AS level UNION SELECT arcs.dst, walk.level + 1 FROM walk JOIN arcs ON arcs.src = walk.v WHERE walk.level < 12)
 SELECT level, count(*) AS vertices FROM (SELECT v, min(level) AS level FROM walk GROUP BY v) GROUP BY level"""
     m = "measure_"
     out[m + "sizes"] = lat + " SELECT p::INT AS part, count(v) AS vertices FROM range(4) g(p) LEFT JOIN placed ON part = p GROUP BY p"

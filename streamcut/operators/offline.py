@@ -157,7 +157,7 @@ def offline_multilevel(arcs: DataFrame, vs: DataFrame, spec: Spec) -> DataFrame:
             break
         size = smaller
     rows = level_v.select(F.col("v").alias("src"), F.lit(None).cast("long").alias("dst"), F.col("w").alias("m")).union(level_e.select("src", "dst", "m"))
-    lookup = rows.groupBy(F.lit(0)).applyInPandas(_grow(k, capacity, spec.seed), "v long, part int")
+    lookup = rows.groupBy(F.lit("all")).applyInPandas(_grow(k, capacity, spec.seed), "v long, part int")
     lookup = written(lookup, "grown")
     while stack:
         level_v, level_e, to = stack.pop()
@@ -182,15 +182,10 @@ def spectral_split(arcs: DataFrame, vs: DataFrame, rounds: int = 60, seed: int =
     """Two halves by the second eigenvector of the lazy walk, found by power steps with joins."""
     deg = arcs.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
     vec = written(vs.join(deg, "v").select("v", "d", (u32(seed, "spectral", F.col("v")) / 4294967296.0 - 0.5).alias("x")), "spectral")
-    for r in range(rounds):
+    for _ in range(rounds):
         mean = vec.agg(F.sum(F.col("x") * F.col("d")) / F.sum("d")).first()[0] or 0.0
         flat = vec.select("v", "d", (F.col("x") - F.lit(mean)).alias("x"))
         near = arcs.join(flat.select(F.col("v").alias("dst"), "x"), "dst").groupBy(F.col("src").alias("v")).agg(F.avg("x").alias("y"))
-        nxt = flat.join(near, "v").select("v", "d", (0.5 * F.col("x") + 0.5 * F.col("y")).alias("x"))
-        norm = 1.0
-        if r % 10 == 9:
-            nxt = written(nxt, "spectral")
-            norm = nxt.agg(F.sqrt(F.sum(F.col("x") * F.col("x")))).first()[0] or 1.0
-        vec = nxt.select("v", "d", (F.col("x") / F.lit(norm)).alias("x"))
+        vec = written(flat.join(near, "v").select("v", "d", (0.5 * F.col("x") + 0.5 * F.col("y")).alias("x")), "spectral")
     middle = vec.agg(F.percentile_approx("x", 0.5, 100_000)).first()[0]
     return vec.select("v", (F.col("x") > middle).cast("int").alias("part"))

@@ -52,7 +52,7 @@ def by_metadata(groups: DataFrame, k: int) -> DataFrame:
         return got
 
     kind = groups.schema["grp"].dataType.simpleString()
-    parts = sizes.groupBy(F.lit(0)).applyInPandas(fill, f"grp {kind}, part int")
+    parts = sizes.groupBy(F.lit("all")).applyInPandas(fill, f"grp {kind}, part int")
     return groups.join(parts, "grp").select("v", "part")
 
 

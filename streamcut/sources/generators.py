@@ -47,7 +47,7 @@ def preferential_attachment(spark: SparkSession, n: int, edges_per_vertex: int =
     d = edges_per_vertex
     e = spark.range(d * n).select(F.col("id").alias("i"), F.floor(F.col("id") / d).alias("src")).where("src > 0")
     first = F.col("src") * d  # edges before this vertex
-    slot = F.pmod(u32(seed, "slot", F.col("i")) * 4294967296 + u32(seed, "slot2", F.col("i")), 2 * first)
+    slot = F.pmod(u32(seed, "slot", F.col("i")) * (1 << 20) + F.pmod(u32(seed, "slot2", F.col("i")), F.lit(1 << 20)), 2 * first)
     e = e.withColumn("slot", slot)
     start = e.select("i", "src", "slot")
     todo = start.withColumn("at", F.col("slot"))

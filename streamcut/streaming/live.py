@@ -90,7 +90,7 @@ def place_by_batches(stream: DataFrame, spec: Spec, n: int) -> DataFrame:
                 out.append((v, t, mine[v]))
             return pd.DataFrame(out, columns=["v", "t", "part"]).astype({"part": "int32"})
 
-        placed = new.join(held, "v", "left").groupBy(F.lit(0)).applyInPandas(fold, "v long, t long, part int")
+        placed = new.join(held, "v", "left").groupBy(F.lit("all")).applyInPandas(fold, "v long, t long, part int")
         placed.write.mode("overwrite").parquet(path)
         written.append(path)
 
