@@ -7,11 +7,13 @@ from the start: equal substrings get equal symbols wherever they stand, apart fr
 at their two ends, and no round needs an exchange.
 
 Every window of `WINDOW` words has, at each level, the symbols that depend on its own words
-only (its interior).  Its anchor is the first interior symbol of the highest level at which
-the interior is not empty; equal windows have equal anchors at the same place.  Windows that
-share an anchor occurrence form one range.
+only (its interior).  Its anchor is the highest-level interior symbol of least hash that
+begins in its middle, so equal windows have equal anchors at the same place, and most
+neighbouring windows share one; windows that do form one range.  A window without such a
+symbol (within a long run of one word) is its own anchor.
 
-1. Anchor symbols that occur once in the whole corpus rule out all their windows.
+1. Anchors, named by their symbol's surroundings, that occur once in the whole corpus rule out
+   all their windows.
 2. Occurrences of a shared symbol whose ranges are equal as well are repeats as a whole.
 3. Where ranges of a shared symbol differ (the ends of a repeat), the windows themselves are
    compared; a class of equal ranges is represented by one of its members there.
@@ -36,7 +38,7 @@ from pyspark.sql import functions as F
 
 from .common import SharedTables, hash_words, mix, new_cache
 
-WINDOW, ROUNDS = 35, 8
+WINDOW, ROUNDS = 35, 3
 _P = 0x9E3779B97F4A7C15
 _P_INVERSE = pow(_P, -1, 1 << 64)
 _U = np.uint64
@@ -46,6 +48,24 @@ def _salt(x: int) -> np.uint64:
     return _U((x + 1) * 0xD1342543DE82EF95 & (1 << 64) - 1)
 
 
+def _least(values: np.ndarray, lo: np.ndarray, hi: np.ndarray, longest: int) -> np.ndarray:
+    """Index of the first least value in each [lo, hi), by a table of doubling spans."""
+    if not len(lo):
+        return np.empty(0, np.int64)
+    tables = [np.arange(len(values))]
+    while 2 << len(tables) - 1 <= longest and len(tables[-1]) > (1 << len(tables) - 1):
+        half, t = 1 << len(tables) - 1, tables[-1]
+        a, b = t[:-half], t[half:]
+        tables.append(np.where(values[a] <= values[b], a, b))
+    power = np.frexp((hi - lo).astype(float))[1] - 1
+    out = np.empty(len(lo), np.int64)
+    for j, t in enumerate(tables):
+        at = power == j
+        a, b = t[lo[at]], t[hi[at] - (1 << j)]
+        out[at] = np.where(values[a] <= values[b], a, b)
+    return out
+
+
 class Parsed:
     """Anchor occurrences of the windows of a batch of documents (words concatenated)."""
 
@@ -56,16 +76,10 @@ class Parsed:
         starts = np.arange(max(0, len(words) - window + 1))
         starts = starts[doc[starts] == doc[starts + window - 1]] if len(starts) else starts
         n = len(starts)
-        at, left, right = starts.copy(), starts.copy(), starts + window
-        level = np.zeros(n, np.int64)
-        place = starts.copy()  # word at which the anchor begins
-        key = mix(words[starts] ^ _salt(-1)) if n else np.empty(0, _U)
-        live = np.arange(n)
+        left, right, live = starts, starts + window, np.arange(n)
         sym, begin, owner = words, np.arange(len(words)), doc
         for r in range(rounds):
-            if not len(live):
-                break
-            # runs
+            # runs: the outermost ones of an interior may reach beyond the window
             new = np.ones(len(sym), bool)
             new[1:] = (sym[1:] != sym[:-1]) | (owner[1:] != owner[:-1])
             run_of = np.cumsum(new) - 1
@@ -73,11 +87,10 @@ class Parsed:
             length = np.diff(np.append(heads, len(sym)))
             sym, begin, owner = sym[heads], begin[heads], owner[heads]
             sym = np.where(length > 1, mix(sym * _U(_P) + length.astype(_U)), sym)
-            left = run_of[left] + 1
-            right = run_of[right - 1]
+            left, right = run_of[left] + 1, run_of[right - 1]
             ok = left < right
             live, left, right = live[ok], left[ok], right[ok]
-            # pairs
+            # pairs: an outermost symbol may be joined with one beyond
             side = (mix(sym ^ _salt(r)) & _U(1)).astype(bool)  # True: right part
             joins = np.zeros(len(sym), bool)  # joined with the symbol before
             joins[1:] = side[1:] & ~side[:-1] & (owner[1:] == owner[:-1])
@@ -92,12 +105,14 @@ class Parsed:
             after = np.append(sym[1:], _U(0))
             sym = np.where(two, mix(mix(sym * _U(_P) + _salt(r)) + after), sym)[heads]
             begin, owner = begin[heads], owner[heads]
-            left = pair_of[left]
-            right = pair_of[right - 1] + 1
-            level[live] = r + 1
-            place[live] = begin[left]
-            key[live] = mix(sym[left] ^ _salt(100 + r))
-            at[live] = left
+            left, right = pair_of[left], pair_of[right - 1] + 1
+        margin = window // 5
+        lo = np.maximum(left, np.searchsorted(begin, starts[live] + margin))
+        hi = np.minimum(right, np.searchsorted(begin, starts[live] + window - margin))
+        ok = lo < hi
+        live, pick = live[ok], _least(mix(sym), lo[ok], hi[ok], window)
+        level, place = np.zeros(n, np.int64), starts.copy()
+        level[live], place[live] = 1, begin[pick]
         # windows with one anchor occurrence
         code = level * (len(words) + 1) + place
         order = np.lexsort((starts, code, doc[starts])) if n else np.empty(0, np.int64)
@@ -108,7 +123,12 @@ class Parsed:
         first = np.nonzero(edge)[0]
         last = np.append(first[1:], n) - 1
         self.first_start, self.last_start = starts[order[first]], starts[order[last]]
-        self.key, self.place = key[order[first]], place[order[first]]
+        self.place, inner = place[order[first]], level[order[first]] == 1
+        # The name: the symbol with the words around it that every such window holds; windows
+        # without an interior symbol in their middle are named by all their words.
+        self.key = self.content(
+            np.where(inner, self.place - margin, self.first_start), np.where(inner, self.place + margin, self.first_start + window)
+        )
         self.occ_doc = doc[self.first_start] if n else np.empty(0, np.int64)
         self.occ_bounds = np.searchsorted(self.occ_doc, np.arange(len(bounds)))
 
