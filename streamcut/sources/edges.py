@@ -21,8 +21,8 @@ def read_edge_list(spark: SparkSession, path: str, sep: str = r"\s+", comment: s
 def read_adjacency(spark: SparkSession, path: str) -> DataFrame:
     """Lines `v: n1 n2 ...`."""
     lines = spark.read.text(path).where(F.col("value").contains(":"))
-    near = F.explode(F.filter(F.split(F.trim(F.substring_index("value", ":", -1)), r"\s+"), lambda x: x != ""))
-    return lines.select(F.trim(F.substring_index("value", ":", 1)).cast("long").alias("src"), near.cast("long").alias("dst"))
+    near = F.explode(F.transform(F.filter(F.split(F.trim(F.substring_index("value", ":", -1)), r"\s+"), lambda x: x != ""), lambda x: x.cast("long")))
+    return lines.select(F.trim(F.substring_index("value", ":", 1)).cast("long").alias("src"), near.alias("dst"))
 
 
 def read_json(spark: SparkSession, path: str) -> DataFrame:
