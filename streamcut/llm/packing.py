@@ -37,7 +37,7 @@ END_ID = 1
 #: Tokens of a block; the windows of a block number about BLOCK_TOKENS / capacity.
 BLOCK_TOKENS = 1 << 19
 #: Small cuts, one set per window of a block: they let differencing close the last gaps.
-FINE_CUTS = (64, 32, 16, 8, 4, 2)
+FINE_CUTS = (256, 128, 64, 32, 16, 8, 4)
 
 
 #: Fixed value: how the vocabulary's tokenizer cuts normalised text.
