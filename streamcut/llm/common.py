@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import gc
+import time
 import uuid
 
 import numpy as np
@@ -38,9 +40,18 @@ class SharedTables:
 
     def put(self, name: str, df: DataFrame) -> DataFrame:
         path = f"{self.root}/{name}"
+        began = time.time()
         df.write.mode("overwrite").option("compression", "zstd").parquet(path)
+        if time.time() - began > 3:
+            self.free()
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def free(self) -> None:
+        """Let Spark remove the shuffle files of finished steps now; it does so when the
+        driver's garbage is collected, which may otherwise be long after."""
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
+
     def drop(self, name: str) -> None:
         jvm = self.spark.sparkContext._jvm
         path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")

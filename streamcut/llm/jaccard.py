@@ -219,7 +219,7 @@ class Join:
             if r < rounds:
                 comps = self._components(known.union(links), f"{name}-round{r}")
                 end = lambda x: comps.select(F.col("sid").alias(x), F.col("comp").alias(f"c{x}"))  # noqa: B023, E731
-                left = pairs.join(best, ["a", "b"], "left_anti").join(end("a"), "a", "left").join(end("b"), "b", "left")
+                left = pairs.join(end("a"), "a", "left").join(end("b"), "b", "left")
                 left = left.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "score")
                 pairs = self.kept.put(f"{name}-left-{r}", left)
         return known.limit(0) if links is None else links
