@@ -161,6 +161,11 @@ def _group_may_hold():
     return (lo <= hi) & (own | theirs)
 
 
+def _near(n: str, m: str):
+    """Whether sizes n and m allow a link at all."""
+    return 100 * F.least(n, m) >= PERCENT * F.greatest(n, m)
+
+
 SETS = "sid long, n long, tokens array<long>"
 
 
@@ -198,32 +203,6 @@ class Join:
         sets = self._sets_of(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")), name)
         return self._compared(pairs, sets, f"{name}-links")
 
-    def _linked_in_rounds(self, pairs: DataFrame, known: DataFrame, name: str, rounds: int = 3) -> DataFrame:
-        """Links among scored pairs (a, b, score) that join different components.
-
-        The first rounds compare every class with its most promising partner only; pairs that
-        lie within one component by then need no comparison.  The last round compares all that
-        are left, so no component is missed.
-        """
-        pairs = self.kept.put(f"{name}-pairs", pairs.groupBy("a", "b").agg(F.max("score").alias("score")))
-        sets = self._sets_of(pairs.select(F.col("a").alias("sid")).union(pairs.select("b")), name)
-        links = None
-        for r in range(rounds + 1):
-            if pairs.isEmpty():
-                break
-            ends = pairs.select("a", "b", "score", F.explode(F.array("a", "b")).alias("u"))
-            best = ends.groupBy("u").agg(F.max(F.struct("score", "a", "b")).alias("m")).select("m.a", "m.b").distinct()
-            chosen = best if r < rounds else pairs
-            found = self._compared(chosen, sets, f"{name}-links-{r}")
-            links = found if links is None else links.union(found)
-            if r < rounds:
-                comps = self._components(known.union(links), f"{name}-round{r}")
-                end = lambda x: comps.select(F.col("sid").alias(x), F.col("comp").alias(f"c{x}"))  # noqa: B023, E731
-                left = pairs.join(end("a"), "a", "left").join(end("b"), "b", "left")
-                left = left.where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b", "score")
-                pairs = self.kept.put(f"{name}-left-{r}", left)
-        return known.limit(0) if links is None else links
-
     def _components(self, links: DataFrame, name: str) -> DataFrame:
         """(sid, comp): the least class reachable from each class that has a link.
 
@@ -268,37 +247,63 @@ class Join:
         top = seen.groupBy("t").count().where(F.col("count") >= HOT_LEAST).orderBy(F.desc("count"), "t").limit(HOT_TOKENS)
         return np.sort(np.array([r[0] for r in top.collect()], np.int64))
 
-    def _matrix_links(self, group_of: DataFrame, stars: DataFrame) -> DataFrame:
-        firsts = self.described.where("firsts is not null").select("sid", "n", "last", F.explode("firsts").alias("token"))
-        grouped = group_of.select("sid", F.col("comp").alias("g"))  # groups of one are named by their class, and not listed
-        posts = firsts.join(grouped, "sid", "left").select("token", "sid", "g", F.col("n").cast("int").alias("n"), "last")
+    def _grouped_firsts(self, group_of: DataFrame) -> DataFrame:
+        """(sid, n, last, firsts, g): g is null for groups of one, which their class names."""
+        grouped = self.kept.put("grouped", group_of.select("sid", F.col("comp").alias("g")))
+        rows = self.described.where("firsts is not null").select("sid", "n", "last", "firsts")
+        return rows.join(broadcast_if_small(grouped, grouped.count()), "sid", "left")
+
+    def _met(self, firsts: DataFrame) -> DataFrame:
+        """Classes and groups of others (gid) that share deciding tokens and pass the bounds."""
+        posts = firsts.select(F.explode("firsts").alias("token"), "sid", "g", F.col("n").cast("int").alias("n"), "last")
         posts = posts.repartition("token").dropDuplicates(["token", "sid"])
         unions = posts.groupBy("token", F.coalesce("g", "sid").alias("gid"), F.col("g").isNotNull().alias("many")).agg(
             F.min("n").alias("lo"), F.max("n").alias("hi"), F.min("last").alias("glast")
         )
         mine, many = F.coalesce("g", "sid"), F.col("g").isNotNull()
-        near = lambda a, b: 100 * F.least(a, b) >= PERCENT * F.greatest(a, b)
         met = posts.join(unions, "token").where(
             (mine != F.col("gid"))
-            & F.when(F.col("many"), ~many | (F.col("g") < F.col("gid"))).otherwise(~many & (F.col("sid") < F.col("gid")) & near(F.col("n"), F.col("lo")))
+            & F.when(F.col("many"), ~many | (F.col("g") < F.col("gid"))).otherwise(~many & (F.col("sid") < F.col("gid")) & _near("n", "lo"))
         )
         met = met.groupBy("sid", "gid", "many").agg(
             F.first("n").alias("n"), F.first("last").alias("last"), F.count("*").alias("c"),
             F.min("lo").alias("lo"), F.max("hi").alias("hi"), F.min("glast").alias("glast"),
         )
-        met = self.kept.put("met", met.where(F.when(F.col("many"), _group_may_hold()).otherwise(_may_link("n", "last", "lo", "glast", "c"))))
-        likely = lambda n, m: (F.col("c") / F.greatest(n, m)).alias("score")
-        single = met.where("not many").select(F.col("sid").alias("a"), F.col("gid").alias("b"), likely("n", "lo"))
-        # Open the groups that still qualify: their members, one by one, under the bound for pairs.
-        asked = met.where("many").select("sid", "gid").join(firsts, "sid").select("sid", "gid", "token", "n", "last")
-        held = firsts.join(grouped, "sid").select(
-            F.col("sid").alias("b"), F.col("g").alias("gid"), "token", F.col("n").alias("bn"), F.col("last").alias("blast")
+        passes = F.when(F.col("many"), _group_may_hold()).otherwise(_may_link("n", "last", "lo", "glast", "c"))
+        likely = (F.col("c") / F.greatest("n", "lo")).alias("score")
+        return self.kept.put("met", met.where(passes).select("sid", "gid", "many", likely))
+
+    def _opened(self, asked: DataFrame, firsts: DataFrame) -> DataFrame:
+        """Pairs of a class and the members of a group, one by one under the bound for pairs."""
+        mine = asked.join(firsts.drop("g"), "sid").select("sid", "gid", F.explode("firsts").alias("token"), "n", "last")
+        held = firsts.where("g is not null").select(
+            F.col("sid").alias("b"), F.col("g").alias("gid"), F.explode("firsts").alias("token"), F.col("n").alias("bn"), F.col("last").alias("blast")
         )
-        opened = asked.dropDuplicates(["sid", "gid", "token"]).join(held.dropDuplicates(["b", "token"]), ["gid", "token"])
-        opened = opened.groupBy("sid", "b").agg(*[F.first(x).alias(x) for x in ("n", "last", "bn", "blast")], F.count("*").alias("c"))
-        opened = opened.where(near(F.col("n"), F.col("bn")) & _may_link("n", "last", "bn", "blast", "c"))
-        opened = opened.select(F.col("sid").alias("a"), "b", likely("n", "bn"))
-        return self._linked_in_rounds(single.union(opened), stars, "matrix")
+        pairs = mine.dropDuplicates(["sid", "gid", "token"]).join(held.dropDuplicates(["b", "token"]), ["gid", "token"])
+        pairs = pairs.groupBy("sid", "b").agg(*[F.first(x).alias(x) for x in ("n", "last", "bn", "blast")], F.count("*").alias("c"))
+        return pairs.where(_near("n", "bn") & _may_link("n", "last", "bn", "blast", "c")).select(F.col("sid").alias("a"), "b")
+
+    def _matrix_links(self, group_of: DataFrame, stars: DataFrame) -> DataFrame:
+        """Links between groups that join different components.
+
+        First every class is compared with its likeliest partner and with the head of each group
+        it meets; what lies within one component by then needs no comparison.  All that is left
+        is opened and compared.
+        """
+        firsts = self._grouped_firsts(group_of)
+        met = self._met(firsts)
+        ends = met.where("not many").select("sid", "gid", "score", F.explode(F.array("sid", "gid")).alias("u"))
+        best = ends.groupBy("u").agg(F.max(F.struct("score", "sid", "gid")).alias("m")).select(F.col("m.sid").alias("a"), F.col("m.gid").alias("b"))
+        heads = met.where("many").select(F.col("sid").alias("a"), F.col("gid").alias("b"))
+        first = self._linked(best.union(heads), "likely")
+        comps = self._components(stars.union(first), "likely")
+        comps = broadcast_if_small(comps, comps.count())
+        end = lambda x: comps.select(F.col("sid").alias(x), F.col("comp").alias(f"c{x}"))
+        left = met.join(end("sid"), "sid", "left").join(end("gid"), "gid", "left")
+        left = self.kept.put("left", left.where(F.coalesce("csid", "sid") != F.coalesce("cgid", "gid")).select("sid", "gid", "many"))
+        single = left.where("not many").select(F.col("sid").alias("a"), F.col("gid").alias("b"))
+        opened = self._opened(left.where("many").select("sid", "gid"), firsts)
+        return first.union(self._linked(single.union(opened), "matrix"))
 
     def result(self) -> DataFrame:
         """One row per document: its set's size, its class and its component's smallest id."""
