@@ -5,17 +5,21 @@ last d bytes, for every depth d from 0 to `DEPTH`.  A node holds how often each
 and gives a Krichevsky-Trofimov estimate; its block probability is closed in these counts.
 Weighting mixes a node with the product of its children, from the deepest contexts up, which
 fixes how much each depth counts in the prediction.  The counts of all nodes follow from
-those of (DEPTH + 1)-byte strings, so training gathers those: tasks count them, Spark adds
-them up, and the model is built from the table.  The same table gives every string its log
-probability once, and a text's score is a sum of look-ups; strings that training never saw
-are worked out from the nodes that exist.
+those of (DEPTH + 1)-byte strings, so training gathers those: tasks count them and Spark adds
+them up.
+
+The model stays a table.  Strings whose contexts end in the same `SHARED` bytes hold all nodes
+of those contexts and lie in one partition; at most 2^16 strings share one such end.  The
+partitions add up what the shallower nodes, a few ten thousand at most, have below them.  A
+string's log probability is worked out in its partition.  The frequent strings' travel with
+the tasks (a bounded list); all other strings of the documents, seen in training or not, are
+joined.  A text's score is the sum, and does not depend on what travels.
 
 Beside it stands the unigram base: add-one estimates over words and one end token.  The
 frequent words travel with the tasks (a bounded list); all other words of a document are
 joined with the vocabulary by hash.
 
-Which contexts are kept: if the strings of depth d number more than `MOST_GRAMS`, the model
-is one level shallower, as deep as memory allows; depth 1 always fits (at most 65,536).
+Every counted string is kept, at one depth, whatever the size of the input.
 
 Defined results: a null text counts as empty (one end token); a null id is read as an empty
 id text; with no training documents every token is unknown; repeated rows score alike; an
@@ -33,10 +37,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import SharedTables, hash_words, new_cache
+from .common import SharedTables, broadcast_if_small, hash_words, new_cache
 
 DEPTH = 3
-MOST_GRAMS = 1_500_000
+#: Contexts from this many bytes up lie in partitions, by their last bytes; the shallower ones are shared.
+SHARED = 2
+#: Frequent strings that travel with the tasks, at most; all others are joined.
+HEAD_GRAMS = 1_000_000
+#: Strings a partition of the model holds on average, at most; least number of partitions.
+PART_GRAMS, LEAST_PARTS = 200_000, 8
 #: Frequent words that travel with the tasks, at most; all others are joined.
 HEAD_WORDS = 200_000
 HELD_OUT, FOLDS = 2, 7
@@ -117,34 +126,44 @@ def log_gamma(x: np.ndarray) -> np.ndarray:
     return (z - 0.5) * np.log(z) - z + 0.5 * math.log(2 * math.pi) + series - shift
 
 
+def _level(grams: np.ndarray, counts: np.ndarray, d: int, below):
+    """The nodes of depth d, as a level of a tree, and what they pass to the level above.
+
+    `below` holds what child nodes pass: keys, of which the last d + 1 bytes name the parent,
+    and log block probabilities.
+    """
+    part = grams.astype(np.uint64) & np.uint64((1 << 8 * (d + 1)) - 1)
+    context, byte = part >> np.uint64(8) << np.uint64(8), part & np.uint64(255)
+    keys = np.concatenate([context | byte >> np.uint64(j + 1) | np.uint64(1 << (7 - j)) for j in range(8)])
+    bits = np.concatenate([byte >> np.uint64(j) & np.uint64(1) for j in range(8)]).astype(bool)
+    weight = np.tile(counts.astype(float), 8)
+    nodes, at = np.unique(keys, return_inverse=True)
+    ones = np.bincount(at, weights=weight * bits, minlength=len(nodes))
+    total = np.bincount(at, weights=weight, minlength=len(nodes))
+    own = log_gamma(ones + 0.5) + log_gamma(total - ones + 0.5) - log_gamma(total + 1) - math.log(math.pi)
+    if below is None:
+        whole, share = own, np.ones(len(nodes))
+    else:
+        child_keys, child_log = below
+        up = np.searchsorted(nodes, child_keys & np.uint64((1 << 8 * (d + 1)) - 1))
+        children = np.bincount(up, weights=child_log, minlength=len(nodes))
+        whole = np.logaddexp(own, children) - _LN2
+        share = np.exp(own - _LN2 - whole)
+    return (nodes, (ones + 0.5) / (total + 1), share), (nodes, whole)
+
+
 class ContextTree:
-    """Nodes by depth: sorted keys (context << 8 | bits so far), estimate of a 1, own weight."""
-
-    def __init__(self, grams: np.ndarray, counts: np.ndarray, depth: int = DEPTH):
-        self.depth = depth
-        self.levels = []
-        below = None
-        for d in range(depth, -1, -1):
-            part = grams.astype(np.uint64) & np.uint64((1 << 8 * (d + 1)) - 1)
-            context, byte = part >> np.uint64(8) << np.uint64(8), part & np.uint64(255)
-            keys = np.concatenate([context | byte >> np.uint64(j + 1) | np.uint64(1 << (7 - j)) for j in range(8)])
-            bits = np.concatenate([byte >> np.uint64(j) & np.uint64(1) for j in range(8)]).astype(bool)
-            weight = np.tile(counts.astype(float), 8)
-            nodes, at = np.unique(keys, return_inverse=True)
-            ones = np.bincount(at, weights=weight * bits, minlength=len(nodes))
-            total = np.bincount(at, weights=weight, minlength=len(nodes))
-            own = log_gamma(ones + 0.5) + log_gamma(total - ones + 0.5) - log_gamma(total + 1) - math.log(math.pi)
-            if below is None:
-                whole, share = own, np.ones(len(nodes))
-            else:
-                child_keys, child_log = below
-                up = np.searchsorted(nodes, child_keys & np.uint64((1 << 8 * (d + 1)) - 1))
-                children = np.bincount(up, weights=child_log, minlength=len(nodes))
-                whole = np.logaddexp(own, children) - _LN2
-                share = np.exp(own - _LN2 - whole)
-            below = (nodes, whole)
-            self.levels.append((nodes, (ones + 0.5) / (total + 1), share))
-        self.levels.reverse()
+    """Nodes by depth: sorted keys (context << 8 | bits so far), estimate of a 1, own weight.
+
+    `upper` gives the shallowest levels of a tree of which `grams` are one part.
+    """
+
+    def __init__(self, grams: np.ndarray, counts: np.ndarray, depth: int = DEPTH, upper=()):
+        self.depth, self.levels, self.below = depth, [], None
+        for d in range(depth, len(upper) - 1, -1):
+            level, self.below = _level(grams, counts, d, self.below)
+            self.levels.append(level)
+        self.levels = [*upper, *reversed(self.levels)]
 
     def log_probability(self, grams: np.ndarray) -> np.ndarray:
         """Natural log of the probability of each string's last byte after the bytes before it."""
@@ -205,45 +224,44 @@ class GramTable:
 
 
 SCORED = (
-    "doc_id long, held_out boolean, n_tokens long, n_bytes long, head_known long, head_logs double, score double, "
-    "rest array<struct<h:long,n:int>>"
+    "doc_id long, held_out boolean, n_tokens long, n_bytes long, head_known long, head_logs double, head_grams double, "
+    "rest array<struct<h:long,n:int>>, odd array<struct<h:long,n:int>>"
 )
 
 
+def _tallies(keys: list, counts: list) -> pa.Array:
+    """An Arrow column of lists of (h, n) from one array of each per row."""
+    ends = np.concatenate(([0], np.cumsum([len(k) for k in keys])))
+    struct = pa.StructArray.from_arrays(
+        [pa.array(np.concatenate(keys).astype(np.uint64).view(np.int64)), pa.array(np.concatenate(counts).astype(np.int32))], names=["h", "n"]
+    )
+    kind = pa.list_(pa.struct([("h", pa.int64()), ("n", pa.int32())]))
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), struct).cast(kind)
+
+
 def _score(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table, tree, head, head_logs, end_log = shared.value
+        table, head, head_logs, end_log = shared.value
         cache = new_cache()
-        kind = pa.list_(pa.struct([("h", pa.int64()), ("n", pa.int32())]))
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
-                part, rows, rest_h, rest_n, ends = batch.slice(at, 256), [], [], [], [0]
+                part, rows, rest, odd = batch.slice(at, 256), [], [], []
                 for key, data in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
                     data = (data or b"").lower()
                     h = hash_words(data.split(), cache)
                     pos = np.minimum(np.searchsorted(head, h), len(head) - 1) if len(head) else np.zeros(len(h), int)
                     known = head[pos] == h if len(head) else np.zeros(len(h), bool)
-                    other, n = np.unique(h[~known], return_counts=True)
-                    rest_h.append(other)
-                    rest_n.append(n)
-                    ends.append(ends[-1] + len(other))
+                    rest.append(np.unique(h[~known], return_counts=True))
                     grams = byte_grams(data)
                     logs, missing = table.look_up(grams)
-                    total = float(logs.sum(dtype=np.float64))
-                    if len(missing):
-                        odd, times = np.unique(grams[missing], return_counts=True)
-                        total += float(tree.log_probability(odd) @ times - logs[missing].sum(dtype=np.float64))
+                    odd.append(np.unique(grams[missing], return_counts=True))
+                    there = float(logs.sum(dtype=np.float64) - logs[missing].sum(dtype=np.float64))
                     base = float(head_logs[pos[known]].sum()) + end_log
-                    rows.append(
-                        (key, fold_of(key) == HELD_OUT, len(h) + 1, len(data), int(known.sum()) + (end_log > 0), base, total / _LN10)
-                    )
-                struct = pa.StructArray.from_arrays(
-                    [pa.array(np.concatenate(rest_h).view(np.int64)), pa.array(np.concatenate(rest_n).astype(np.int32))], names=["h", "n"]
-                )
-                rest = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), struct).cast(kind)
+                    rows.append((key, fold_of(key) == HELD_OUT, len(h) + 1, len(data), int(known.sum()) + (end_log > 0), base, there))
                 kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()]
-                cols = [pa.array(c, k) for c, k in zip(zip(*rows), kinds)] + [rest]
-                yield pa.RecordBatch.from_arrays(cols, names=[*"doc_id held_out n_tokens n_bytes head_known head_logs score".split(), "rest"])
+                cols = [pa.array(c, k) for c, k in zip(zip(*rows), kinds)] + [_tallies(*zip(*rest)), _tallies(*zip(*odd))]
+                names = "doc_id held_out n_tokens n_bytes head_known head_logs head_grams rest odd".split()
+                yield pa.RecordBatch.from_arrays(cols, names=names)
 
     return run
 
@@ -253,20 +271,70 @@ def _arrays(df: DataFrame, *names: str) -> list[np.ndarray]:
     return [got.column(n).to_numpy() for n in names]
 
 
-def train(counts: DataFrame, depth: int = DEPTH) -> tuple[GramTable, ContextTree]:
-    """The model from the table of string counts; shallower where that is too long to hold."""
-    kept = counts.where(F.col("kind") == _GRAMS)
-    while depth > 1 and kept.count() > MOST_GRAMS:
-        depth -= 1
-        kept = kept.groupBy(F.col("key").bitwiseAND((1 << 8 * (depth + 1)) - 1).alias("key")).agg(F.sum("n").alias("n"))
-    grams, n = _arrays(kept.select("key", "n"), "key", "n")
-    grams = grams.astype(np.uint32)
-    tree = ContextTree(grams, n, depth)
-    shown = grams if depth == DEPTH else np.empty(0, np.uint32)
-    return GramTable(shown, tree.log_probability(shown)), tree
+def _held(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray]:
+    """Strings and counts of one partition of the model."""
+    keys, n = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+    for batch in batches:
+        keys.append(batch.column(0).to_numpy())
+        n.append(batch.column(1).to_numpy())
+    return np.concatenate(keys).astype(np.uint32), np.concatenate(n)
+
+
+def _passed_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Log block probabilities below each node of depth SHARED - 1, as far as this partition holds them."""
+    tree = ContextTree(*_held(batches), upper=[None] * SHARED)
+    keys, whole = tree.below
+    up, at = np.unique(keys & np.uint64((1 << 8 * SHARED) - 1), return_inverse=True)
+    logs = np.bincount(at, weights=whole, minlength=len(up))
+    yield pa.RecordBatch.from_arrays([pa.array(up.view(np.int64)), pa.array(logs)], names=["key", "log"])
+
+
+def _asked(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys, n = _held(batches)
+        tree, asked = ContextTree(keys[n > 0], n[n > 0], upper=shared.value), keys[n == 0]
+        for at in range(0, len(asked), 1 << 16):
+            some = asked[at : at + (1 << 16)]
+            yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int64)), pa.array(tree.log_probability(some))], names=["key", "log"])
+
+    return run
 
 
-def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", head_words: int = HEAD_WORDS) -> DataFrame:
+class Model:
+    """The tree over the table of strings (key, n): shared levels here, the others in partitions."""
+
+    def __init__(self, strings: DataFrame):
+        self.strings, self.size = strings.select("key", "n"), strings.count()
+        passed = self._parts(self.strings, self.size).mapInArrow(_passed_up, "key long, log double")
+        keys, logs = _arrays(passed.groupBy("key").agg(F.sum("log").alias("log")), "key", "log")
+        ends = strings.groupBy(F.col("key").bitwiseAND((1 << 8 * SHARED) - 1).alias("key")).agg(F.sum("n").alias("n"))
+        grams, n = _arrays(ends, "key", "n")
+        self.upper, below = [], (keys.astype(np.uint64), logs)
+        for d in range(SHARED - 1, -1, -1):
+            level, below = _level(grams, n, d, below)
+            self.upper.insert(0, level)
+        self.shared = strings.sparkSession.sparkContext.broadcast(self.upper)
+
+    def _parts(self, rows: DataFrame, size: int) -> DataFrame:
+        parts = max(LEAST_PARTS, -(-size // PART_GRAMS))
+        return rows.repartition(parts, F.shiftright("key", 8).bitwiseAND((1 << 8 * SHARED) - 1))
+
+    def logs(self, asked: DataFrame, size: int) -> DataFrame:
+        """(key, log): natural log of the probability of each of `size` asked strings (key)."""
+        rows = self.strings.union(asked.select("key", F.lit(0).cast("long")))
+        return self._parts(rows, self.size + size).mapInArrow(_asked(self.shared), "key long, log double")
+
+    def head(self, most: int) -> GramTable:
+        """The most frequent strings, at most so many."""
+        some = self.strings if self.size <= most else self.strings.orderBy(F.desc("n"), "key").limit(most)
+        keys, logs = _arrays(self.logs(some, min(self.size, most)), "key", "log")
+        return GramTable(keys.astype(np.uint32), logs)
+
+
+def score(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", head_words: int = HEAD_WORDS,
+    head_grams: int = HEAD_GRAMS,
+) -> DataFrame:
     """One row per document: unigram base and model score, both in log10, with their counts."""
     spark = docs.sparkSession
     kept = SharedTables(spark, "lm")
@@ -278,14 +346,23 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", head_
     head, head_counts = _arrays(words.where(F.col("h") != END_WORD).orderBy(F.desc("c"), "h").limit(head_words), "h", "c")
     order = np.argsort(head.view(np.uint64))
     head, head_counts = head.view(np.uint64)[order], head_counts[order]
-    table, tree = train(counts)
-    shared = spark.sparkContext.broadcast((table, tree, head, np.log10(head_counts + 1.0), math.log10(at_end + 1.0)))
+    model = Model(counts.where(F.col("kind") == _GRAMS))
+    shared = spark.sparkContext.broadcast((model.head(head_grams), head, np.log10(head_counts + 1.0), math.log10(at_end + 1.0)))
     scored = rows.mapInArrow(_score(shared), SCORED).withColumn("row", F.monotonically_increasing_id())
     scored = kept.put("scored", scored)
-    rest = scored.select("row", F.explode("rest").alias("w")).select("row", F.col("w.h").alias("h"), F.col("w.n").alias("n"))
-    met = rest.join(words, "h")  # words that training never saw add log10(1) = 0
-    sums = met.groupBy("row").agg(F.sum(F.col("n") * F.log10(F.col("c") + 1.0)).alias("logs"), F.sum("n").alias("known"))
-    out = scored.drop("rest").join(sums, "row", "left")
+    tally = lambda name: scored.select("row", F.explode(name).alias("w")).select("row", F.col("w.h").alias("h"), F.col("w.n").alias("n"))
+    met = tally("rest").join(words, "h")  # words that training never saw add log10(1) = 0
+    asked = kept.put("asked", tally("odd").select(F.col("h").alias("key")).distinct())
+    n_asked = asked.count()
+    logs = broadcast_if_small(kept.put("odd-logs", model.logs(asked, n_asked)), n_asked)
+    odd = tally("odd").join(logs.select(F.col("key").alias("h"), "log"), "h")
+    none = F.lit(None)
+    both = met.select("row", (F.col("n") * F.log10(F.col("c") + 1.0)).alias("logs"), "n", none.cast("double").alias("grams")).union(
+        odd.select("row", none.cast("double"), none.cast("int"), F.col("n") * F.col("log"))
+    )
+    sums = both.groupBy("row").agg(F.sum("logs").alias("logs"), F.sum("n").alias("known"), F.sum("grams").alias("grams"))
+    out = scored.drop("rest", "odd").join(sums, "row", "left")
+    out = out.withColumn("score", (F.col("head_grams") + F.coalesce("grams", F.lit(0.0))) / F.lit(_LN10))
     each = math.log10(total + distinct + 1)
     return out.select(
         "doc_id", "held_out", "n_tokens",

@@ -422,6 +422,33 @@ def test_model_beats_a_flat_code(spark, docs):
     assert np.mean([r["bits_per_byte"] for r in got]) < 5
 
 
+def test_scores_keep_every_string_whatever_travels(spark):
+    """A corpus of more than 1.5 M distinct strings is scored at full depth, as one tree would."""
+    r = random.Random(4)
+    texts = [bytes(r.choices(range(33, 127), k=45_000)).decode().lower() for _ in range(60)] + ["the cat the cat", None]
+    grams = [lm_score.byte_grams((t or "").encode()) for t in texts]
+    trained = np.concatenate([g for i, g in enumerate(grams) if lm_score.fold_of(i) != lm_score.HELD_OUT])
+    keys, n = np.unique(trained, return_counts=True)
+    assert len(keys) > 1_500_000
+    tree = lm_score.ContextTree(keys, n)
+    some = [0, 1, next(i for i in range(60) if lm_score.fold_of(i) == lm_score.HELD_OUT), 60, 61]
+    want = [tree.log_probability(grams[i]).sum() / np.log(10) for i in some]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = by_id(lm_score.score(df))
+    assert len(got) == len(texts) and np.allclose([got[i]["score"] for i in some], want, rtol=1e-6)
+
+
+def test_scores_do_not_depend_on_what_travels(spark, docs, rows):
+    texts = {r[0]: "".join(c.lower() if "A" <= c <= "Z" else c for c in r[1] or "").encode() for r in rows}
+    grams = {i: lm_score.byte_grams(t) for i, t in texts.items()}
+    trained = np.concatenate([g for i, g in grams.items() if lm_score.fold_of(i) != lm_score.HELD_OUT])
+    tree = lm_score.ContextTree(*np.unique(trained, return_counts=True))
+    for head in (lm_score.HEAD_GRAMS, 50, 0):
+        got = by_id(lm_score.score(docs, head_grams=head))
+        for i, g in grams.items():
+            assert np.isclose(got[i]["score"], tree.log_probability(g).sum() / np.log(10), rtol=1e-6), (head, i)
+
+
 def test_look_up_table_equals_a_dictionary():
     r = np.random.default_rng(3)
     keys = np.unique(r.integers(0, 1 << 32, 3000).astype(np.uint32))
