@@ -25,6 +25,7 @@ a null id are left out of components' smallest id; an empty table gives no rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import count
 
 import numpy as np
 import pyarrow as pa
@@ -206,19 +207,25 @@ class Join:
     def _components(self, links: DataFrame, name: str) -> DataFrame:
         """(sid, comp): the least class reachable from each class that has a link.
 
-        Every class points at its least neighbour and then at what that one points at; a
-        round that changes nothing ends it.  Labels are written each round.
+        Every class offers the least label among its neighbours to itself and to the class its
+        own label names, and then points at what that one points at, so trees hang onto each
+        other whole and rounds stay few.  Labels only fall; a round that changes none ends it.
+        Labels are written each round.
         """
         both = links.select(F.col("a").alias("u"), F.col("b").alias("v"))
         both = self.kept.put(f"{name}-arcs", both.union(both.select("v", "u")).where("u <> v").distinct())
         label = self.kept.put(f"{name}-0", both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("comp")))
-        for step in range(1, 60):
+        for step in count(1):
             near = both.join(label.select(F.col("u").alias("v"), F.col("comp").alias("c")), "v").groupBy("u").agg(F.min("c").alias("c"))
-            next_ = label.join(near, "u").select("u", F.least("comp", "c").alias("comp"), F.col("comp").alias("was"))
-            jump = next_.select(F.col("u").alias("comp"), F.col("comp").alias("over")).distinct()
-            new = next_.join(jump, "comp", "left").select("u", F.least("comp", F.coalesce("over", "comp")).alias("comp"), "was")
+            own = F.struct("u", F.least("comp", "c").alias("comp"), F.col("comp").alias("was"))
+            root = F.struct(F.col("comp").alias("u"), F.col("c").alias("comp"), F.lit(None).cast("long").alias("was"))
+            offers = label.join(near, "u").select(F.explode(F.array(own, root)).alias("o")).select("o.*")
+            hung = self.kept.put(f"{name}-hung-{step}", offers.groupBy("u").agg(F.min("comp").alias("comp"), F.max("was").alias("was")))
+            jump = hung.select(F.col("u").alias("comp"), F.col("comp").alias("over"))
+            new = hung.join(jump, "comp").select("u", F.least("comp", "over").alias("comp"), "was")
             new = self.kept.put(f"{name}-{step}", new)
             self.kept.drop(f"{name}-{step - 1}")
+            self.kept.drop(f"{name}-hung-{step}")
             if new.where("comp <> was").isEmpty():
                 break
             label = new.drop("was")

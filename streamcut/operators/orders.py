@@ -65,22 +65,24 @@ def order_by_partition(lookup: DataFrame) -> DataFrame:
     return rank_rows(lookup.select("v", "part", F.col("t").alias("_t")), ["part", "_t"]).select("v", "t")
 
 
-def components(arcs: DataFrame, vs: DataFrame | None = None, most_rounds: int = 100) -> DataFrame:
-    """(v, comp): the least vertex reachable, by least-neighbour steps and pointer jumping."""
+def components(arcs: DataFrame, vs: DataFrame | None = None) -> DataFrame:
+    """(v, comp): the least vertex reachable, by least-neighbour steps that also hang the vertex
+    a label names, and pointer jumping, until no label changes."""
     arcs = written(normalise(arcs), "cc-arcs")
     all_v = vertices(arcs) if vs is None else vs.select("v").distinct()
     near = arcs.groupBy(F.col("src").alias("v")).agg(F.min("dst").alias("m"))
     label = written(all_v.join(near, "v", "left").select("v", F.least("v", F.coalesce("m", "v")).alias("comp")), "cc")
-    for _ in range(most_rounds):
+    while True:
         seen = arcs.join(label.select(F.col("v").alias("dst"), "comp"), "dst").groupBy(F.col("src").alias("v")).agg(F.min("comp").alias("c"))
-        step = label.join(seen, "v", "left").select("v", F.least("comp", F.coalesce("c", "comp")).alias("comp"), F.col("comp").alias("was"))
+        own = F.struct("v", F.least("comp", F.coalesce("c", "comp")).alias("comp"), F.col("comp").alias("was"))
+        root = F.struct(F.col("comp").alias("v"), F.coalesce("c", "comp").alias("comp"), F.lit(None).cast("long").alias("was"))
+        offers = label.join(seen, "v", "left").select(F.explode(F.array(own, root)).alias("o")).select("o.*")
+        step = written(offers.groupBy("v").agg(F.min("comp").alias("comp"), F.max("was").alias("was")), "cc-hung")
         jump = step.select(F.col("v").alias("comp"), F.col("comp").alias("over"))
         step = written(step.join(jump, "comp").select("v", F.least("comp", "over").alias("comp"), "was"), "cc")
-        done = step.where("comp <> was").isEmpty()
         label = step.select("v", "comp")
-        if done:
-            break
-    return label
+        if step.where("comp <> was").isEmpty():
+            return label
 
 
 def _roots(comps: DataFrame, seed: int) -> DataFrame:
@@ -103,6 +105,8 @@ def bfs_levels(arcs: DataFrame, roots: DataFrame, most_rounds: int = 2000) -> Da
             break
         levels.append(frontier)
         seen = seen.union(frontier.select("v"))
+    else:
+        raise RuntimeError(f"breadth-first search not finished after {most_rounds} rounds")
     return reduce(DataFrame.union, levels)
 
 
@@ -197,6 +201,8 @@ def _bfs_tree(arcs: DataFrame, vs: DataFrame, seed: int, most_rounds: int = 2000
             break
         levels.append(frontier)
         seen = seen.union(frontier.select("v"))
+    else:
+        raise RuntimeError(f"breadth-first search not finished after {most_rounds} rounds")
     return reduce(DataFrame.union, levels)
 
 

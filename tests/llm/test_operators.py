@@ -378,6 +378,14 @@ def test_join_on_chains_and_near_threshold(spark):
     assert got == brute_components(list(enumerate(texts)))
 
 
+def test_components_of_a_long_chain(spark, empty):
+    """A path whose ids are drawn at random is one component, whatever its length."""
+    ids = random.Random(1).sample(range(-(10**9), 10**9), 1500)
+    links = spark.createDataFrame(list(zip(ids, ids[1:])) + [(2 * 10**9, 2 * 10**9 + 1)], "a long, b long")
+    got = {r["sid"]: r["comp"] for r in jaccard.Join(empty)._components(links, "chain").collect()}
+    assert got == {**dict.fromkeys(ids, min(ids)), 2 * 10**9: 2 * 10**9, 2 * 10**9 + 1: 2 * 10**9}
+
+
 # --- language model -----------------------------------------------------------------------------
 
 

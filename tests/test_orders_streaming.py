@@ -1,5 +1,8 @@
 """Orders, components, sources, streaming and the table function."""
 
+import random
+
+import pytest
 from pyspark.sql import functions as F
 
 from streamcut.operators import measures, orders
@@ -49,6 +52,17 @@ def test_ranges_number_like_one_task(spark):
     assert ranks(orders.rank_rows(df, ["v"], one_task=10)) == ranks(orders.rank_rows(df, ["v"]))
 
 
+def test_components_of_a_long_path_and_unfinished_search(spark):
+    ids = random.Random(1).sample(range(10**9), 3000)
+    path = spark.createDataFrame(list(zip(ids, ids[1:])), "src long, dst long")
+    assert {r["comp"] for r in orders.components(path).collect()} == {min(ids)}
+    short = spark.createDataFrame([(i, i + 1) for i in range(6)], "src long, dst long")
+    root = spark.createDataFrame([(0,)], "v long")
+    with pytest.raises(RuntimeError):
+        orders.bfs_levels(short, root, most_rounds=3)
+    assert orders.bfs_levels(short, root, most_rounds=9).count() == 7
+
+
 def test_components(spark):
     arcs, vs = graph(spark)
     got = {r["v"]: r["comp"] for r in orders.components(arcs, vs).collect()}
