@@ -5,6 +5,8 @@ Bipartite ids: left key * 2, right key * 2 + 1.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -140,24 +142,64 @@ def doc_shared_lines(spark, sf, least: int = 2, most: int = 20) -> DataFrame:
     return pairs.select(F.col("doc_id").alias("src"), "dst").distinct()
 
 
-def vec_knn(spark, sf, k: int = 8) -> DataFrame:
-    """The k nearest by cosine, symmetrised: all pairs up to 2,000 vectors, signed-projection
-    buckets beyond."""
-    e = _t(spark, sf, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("x"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, y: s + y)
-    e = e.withColumn("x", F.transform("x", lambda y: y / F.sqrt(dot(F.col("x"), F.col("x")))))
-    other = e.select(F.col("vec_id").alias("w"), F.col("x").alias("y"))
-    if e.count() <= 2000:
-        near = e.crossJoin(F.broadcast(other))
-    else:
-        def buckets(x):
-            return [F.struct(F.lit(b).alias("b"), F.array([x[8 * b + i] > 0 for i in range(6)]).alias("s")) for b in range(8)]
-
-        mine = e.select("vec_id", "x", F.explode(F.array(*buckets(F.col("x")))).alias("bucket"))
-        near = mine.join(other.select("w", "y", F.explode(F.array(*buckets(F.col("y")))).alias("bucket")), "bucket").dropDuplicates(["vec_id", "w"])
-    near = near.where("vec_id <> w").select("vec_id", "w", F.round(dot(F.col("x"), F.col("y")), 9).alias("s"))
+#: Vectors in a block; a pair of blocks is compared as one matrix product.
+KNN_BLOCK = 2048
+
+
+def _packed(batches):
+    """Blocks of at most KNN_BLOCK unit vectors: ids and the matrix as bytes."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, KNN_BLOCK):
+            some = batch.slice(at, KNN_BLOCK)
+            x = np.array(some.column(1).to_pylist(), dtype=np.float64)
+            with np.errstate(invalid="ignore", divide="ignore"):
+                x = x / np.sqrt((x * x).sum(axis=1, keepdims=True))
+            ids = some.column(0).to_numpy().astype(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array([ids.tobytes()], pa.binary()), pa.array([x.tobytes()], pa.binary())], names=["ids", "x"])
+
+
+def _block_nearest(k: int):
+    """The k nearest in one block of each vector of another, with all that tie or nearly do."""
+
+    def run(batches):
+        for batch in batches:
+            for a, x, b, y in zip(*(c.to_pylist() for c in batch.columns)):
+                a, b = np.frombuffer(a, np.int64), np.frombuffer(b, np.int64)
+                s = np.frombuffer(x).reshape(len(a), -1) @ np.frombuffer(y).reshape(len(b), -1).T
+                s[np.isnan(s) | (a[:, None] == b[None, :])] = -np.inf
+                least = np.full(len(a), -np.inf) if len(b) <= k else np.partition(s, len(b) - k, axis=1)[:, len(b) - k]
+                i, j = np.nonzero((s >= least[:, None] - 1e-8) & np.isfinite(s))
+                # of what ties after rounding, the k least ids suffice
+                order = np.lexsort((b[j], -np.round(s[i, j], 9), i))
+                i, j = i[order], j[order]
+                stay = np.arange(len(i)) - np.searchsorted(i, i) < k
+                i, j = i[stay], j[stay]
+                cols = [pa.array(a[i]), pa.array(b[j]), pa.array(np.round(s[i, j], 9))]
+                yield pa.RecordBatch.from_arrays(cols, names=["vec_id", "w", "s"])
+
+    return run
+
+
+def nearest(e: DataFrame, k: int = 8) -> DataFrame:
+    """(vec_id, w, s, r): the k nearest others of every vector by cosine, exactly, ties by id.
+
+    Blocks meet in pairs, each pair keeps k per vector, and the best of these are ranked.
+    """
+    from ..plans.tables import written
+
+    rows = e.where("vec_id is not null and embedding is not null").select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<double>"))
+    blocks = written(rows.mapInArrow(_packed, "ids binary, x binary"), "knn-blocks")
+    tasks = max(8, int(e.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    mine = blocks.repartition(tasks)
+    pairs = mine.crossJoin(blocks.select(F.col("ids").alias("ids2"), F.col("x").alias("x2")))
+    near = pairs.mapInArrow(_block_nearest(k), "vec_id long, w long, s double")
     best = Window.partitionBy("vec_id").orderBy(F.desc("s"), "w")
-    top = near.withColumn("r", F.row_number().over(best)).where(F.col("r") <= k)
+    return near.withColumn("r", F.row_number().over(best)).where(F.col("r") <= k)
+
+
+def vec_knn(spark, sf, k: int = 8) -> DataFrame:
+    """The k nearest by cosine, symmetrised."""
+    top = nearest(_t(spark, sf, "embeddings"), k)
     return undirected(top.select(F.col("vec_id").alias("src"), F.col("w").alias("dst")))
 
 

@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -11,7 +12,7 @@ from streamcut.operators.pagerank import pagerank
 from streamcut.plans import sqlapi
 from streamcut.plans.spec import Spec, named
 from streamcut.sources import edges as io
-from streamcut.sources import generators
+from streamcut.sources import generators, graphs
 from streamcut.sources.graphs import normalise, vertices
 from streamcut.streaming import live
 
@@ -128,3 +129,17 @@ def test_table_function_equals_the_exact_loader(spark):
     arcs, vs = graph(spark)
     order = orders.order_natural(vs)
     assert parts(sqlapi.place_sql(arcs, order, 2)) == parts(place(arcs, order, Spec(k=2)))
+
+
+def test_nearest_vectors_are_exact_beyond_two_thousand(spark, tmp_path):
+    r = np.random.default_rng(5)
+    x = r.normal(size=(2500, 16))
+    x[7] = x[8]
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(3).write.parquet(f"{tmp_path}/embeddings.parquet")
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    s = np.round(u @ u.T, 9)
+    np.fill_diagonal(s, -2)
+    want = {tuple(sorted((i, int(j)))) for i in range(len(x)) for j in np.lexsort((np.arange(len(x)), -s[i]))[:8]}
+    got = {(e["src"], e["dst"]) for e in graphs.vec_knn(spark, str(tmp_path)).collect()}
+    assert got == want
