@@ -153,12 +153,14 @@ def _may_link(n: str, last: str, m: str, mlast: str, shared: str):
 
 def _group_may_hold():
     """Whether a group's union leaves room for some member that links, by the same bound with
-    the least and largest member sizes that come into question."""
+    the least and largest member sizes that come into question.
+
+    What a member's own tokens allow may be one more at a smaller size than at the largest."""
     n, c = F.col("n"), F.col("c")
     lo = F.greatest("lo", F.ceil(n * PERCENT / F.lit(100)))
     hi = F.least("hi", F.floor(n * 100 / F.lit(PERCENT)))
     own = _undecided(n) + c >= _needed(n, lo)
-    theirs = (F.col("glast") < F.col("last")) & (_undecided(hi) + c >= _needed(n, hi))
+    theirs = (F.col("glast") < F.col("last")) & (_undecided(hi) + c + 1 >= _needed(n, hi))
     return (lo <= hi) & (own | theirs)
 
 

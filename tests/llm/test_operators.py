@@ -378,6 +378,18 @@ def test_join_on_chains_and_near_threshold(spark):
     assert got == brute_components(list(enumerate(texts)))
 
 
+def test_group_bound_holds_for_every_member_size(spark):
+    """A group passes whenever one of its sizes does, as for 16 and 19 tokens beside one of 20."""
+    rows = [(n, lo, hi, c, 1, 2) for n in range(8, 33, 4) for lo in range(n, n + 9) for hi in range(lo, n + 10) for c in (1, 2, 3)]
+    df = spark.createDataFrame(rows, "n long, lo long, hi long, c long, glast long, last long")
+    passed = {tuple(r) for r in df.where(jaccard._group_may_hold()).select("n", "lo", "hi", "c").collect()}
+    for n, lo, hi, c, *_ in rows:
+        sizes = range(lo, min(hi, 4 * n // 3) + 1)
+        some = any(-(-75 * m // 100) - 1 + c >= -(-75 * (n + m) // 175) for m in sizes)
+        assert not some or (n, lo, hi, c) in passed
+    assert (16, 19, 20, 1) in passed
+
+
 def test_components_of_a_long_chain(spark, empty):
     """A path whose ids are drawn at random is one component, whatever its length."""
     ids = random.Random(1).sample(range(-(10**9), 10**9), 1500)
