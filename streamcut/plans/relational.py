@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from ..functions.rng import u32
 from ..functions.weights import w_linear
+from ..sources.graphs import nearest
 
 
 def _t(spark, sf, name) -> DataFrame:
@@ -102,6 +103,12 @@ def join_cross_knn(spark, sf):
     return both.groupBy("q").agg(F.max(sim).alias("similarity"))
 
 
+def join_knn(spark, sf, k: int = 8):
+    """Every vector with its k nearest others, by cosine, exactly."""
+    near = nearest(_t(spark, sf, "embeddings"), k)
+    return near.select(F.col("vec_id").alias("q"), F.col("r").alias("place"), F.col("w").alias("vec_id"), F.round("s", 6).alias("similarity"))
+
+
 def agg_distinct(spark, sf):
     """Distinct suppliers per customer."""
     o = _t(spark, sf, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey")
@@ -232,7 +239,7 @@ def sample(spark, sf):
 OPS = {
     "op_scan_filter_project": scan_filter_project, "op_join_inner": join_inner, "op_join_left": join_left, "op_join_semi": join_semi,
     "op_join_anti": join_anti, "op_join_full": join_full, "op_join_theta": join_theta, "op_join_interval": join_interval,
-    "op_join_asof": join_asof, "op_join_cross_knn": join_cross_knn, "op_agg_distinct": agg_distinct, "op_agg_rollup": agg_rollup,
+    "op_join_asof": join_asof, "op_join_cross_knn": join_cross_knn, "op_join_knn": join_knn, "op_agg_distinct": agg_distinct, "op_agg_rollup": agg_rollup,
     "op_agg_cube": agg_cube, "op_agg_sets": agg_sets, "op_pivot": pivot, "op_window_rank": window_rank, "op_window_frame": window_frame,
     "op_window_lead": window_lead, "op_topk": topk, "op_set_union": set_union, "op_set_intersect": set_intersect,
     "op_set_except": set_except, "op_json": json_keys, "op_regex": regex_links, "op_text_shingles": text_shingles,

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from streamcut.operators import measures, orders
 from streamcut.operators.loader import place
 from streamcut.operators.pagerank import pagerank
-from streamcut.plans import sqlapi
+from streamcut.plans import relational, sqlapi
 from streamcut.plans.spec import Spec, named
 from streamcut.sources import edges as io
 from streamcut.sources import generators, graphs
@@ -143,3 +143,5 @@ def test_nearest_vectors_are_exact_beyond_two_thousand(spark, tmp_path):
     want = {tuple(sorted((i, int(j)))) for i in range(len(x)) for j in np.lexsort((np.arange(len(x)), -s[i]))[:8]}
     got = {(e["src"], e["dst"]) for e in graphs.vec_knn(spark, str(tmp_path)).collect()}
     assert got == want
+    near = {(e["q"], e["place"]): e["vec_id"] for e in relational.join_knn(spark, str(tmp_path)).collect()}
+    assert near == {(i, p + 1): int(j) for i in range(len(x)) for p, j in enumerate(np.lexsort((np.arange(len(x)), -s[i]))[:8])}
