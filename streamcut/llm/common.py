@@ -22,9 +22,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the cluster names none."""
+    """The folder that driver and executors share; a local one only where all runs on this machine."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
-    return (folder or "file:///tmp/checkpoints/streamcut").rstrip("/")
+    if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        folder = "file:///tmp/checkpoints/streamcut"
+    return folder.rstrip("/")
 
 
 class SharedTables:

@@ -31,6 +31,7 @@ gives no rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 from itertools import count
 
 import numpy as np
@@ -45,6 +46,9 @@ SHINGLE, PERCENT = 5, 75
 MIN_HASHES = 4
 #: Bits per token of a set's bit row, at least; least number of bits.
 BITS_PER_TOKEN, LEAST_BITS = 4, 512
+#: Ranges of tokens that are exchanged one after the other; a range's shuffle files are let go
+#: before the next range needs room.
+RANGES = 4
 #: Members of a cell, in which groups are opened, about.
 CELL = 64
 #: Frequent tokens that go last in the global order: at most so many, from a sample of classes.
@@ -432,7 +436,10 @@ class Join:
         keys = ["way", *[f"m{j}" for j in range(MIN_HASHES)], "sid"]
         parts = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
         pairs = rows.repartitionByRange(parts, *keys).sortWithinPartitions(*keys).mapInArrow(_neighbours, NEXT)
-        return self._linked(self._allowed(pairs, "near"), "near")
+        links = self._linked(self._allowed(pairs, "near"), "near")
+        for name in ("near-sets", "near-bits"):
+            self.kept.drop(name)
+        return links
 
     def _hot_tokens(self) -> np.ndarray:
         """Tokens that many sampled classes hold; they only change the order, not the result."""
@@ -447,22 +454,23 @@ class Join:
         grouped = broadcast_if_small(grouped, grouped.count())
         firsts = self.described.where("firsts is not null").select("sid", F.col("n").cast("int").alias("n"), "firsts").join(grouped, "sid", "left")
         home, many = F.coalesce("g", "sid").alias("home"), F.col("g").isNotNull().alias("mine")
-        posts = firsts.select(F.explode("firsts").alias("token"), "sid", home, many, "n")
-        posts = posts.repartition("token").dropDuplicates(["token", "sid"])
-        unions = posts.groupBy("token", F.col("home").alias("gid"), F.col("mine").alias("many")).agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
-        first = F.when(F.col("many"), ~F.col("mine") | (F.col("home") < F.col("gid")))
-        met = posts.join(unions, "token").where(
-            (F.col("home") != F.col("gid")) & first.otherwise(~F.col("mine") & (F.col("sid") < F.col("gid")) & _near("n", "lo"))
-        )
-        met = met.groupBy("sid", "gid", "many").agg(
-            F.first("n").alias("n"), F.count("*").alias("c"), F.min("lo").alias("lo"), F.max("hi").alias("hi")
+        rows = firsts.select(F.explode("firsts").alias("token"), "sid", home, many, "n")
+        parts = [self.kept.put(f"met-{i}", self._met_in(rows.where(F.pmod("token", F.lit(RANGES)) == i))) for i in range(RANGES)]
+        met = reduce(DataFrame.union, parts).groupBy("sid", "gid", "many").agg(
+            F.first("n").alias("n"), F.sum("c").alias("c"), F.min("lo").alias("lo"), F.max("hi").alias("hi")
         )
+        # What sizes alone leave undecided, before the ends of the first parts are looked up.
+        least = F.greatest("lo", F.ceil(F.col("n") * PERCENT / F.lit(100))).cast("long").alias("m")
+        most = F.least("hi", F.floor(F.col("n") * 100 / F.lit(PERCENT)))
+        open_ = F.greatest(_undecided(F.col("n")), _undecided(most)) + F.col("c") + F.when(F.col("many"), 1).otherwise(0)
+        met = self.kept.put("met-sizes", met.where((least <= most) & (open_ >= _needed(F.col("n"), least))))
+        for i in range(RANGES):
+            self.kept.drop(f"met-{i}")
         ends = self.classes.select("sid", "last")
         of_group = ends.join(grouped, "sid").groupBy(F.col("g").alias("gid")).agg(F.min("last").alias("glast")).withColumn("many", F.lit(True))
         targets = of_group.select("gid", "many", "glast").union(ends.select("sid", F.lit(False), "last"))
         met = met.join(ends, "sid").join(targets, ["gid", "many"])
         passes = F.when(F.col("many"), _group_may_hold()).otherwise(_may_link("n", "last", "lo", "glast", "c"))
-        least = F.greatest("lo", F.ceil(F.col("n") * PERCENT / F.lit(100))).alias("m")
         met = self.kept.put("met", met.where(passes).select("sid", "gid", "many", F.col("n").cast("long").alias("n"), least))
 
         wanted = met.select("sid").union(met.where("not many").select("gid"))
@@ -476,6 +484,17 @@ class Join:
         both = both.select(F.col("sid").alias("a"), F.col("gid").alias("b"), "many", "n", "m", "abits", "bbits")
         return self.kept.put("met-allowed", both.mapInArrow(_bounded, BOUNDED))
 
+    def _met_in(self, rows: DataFrame) -> DataFrame:
+        """(sid, gid, many) that share tokens of `rows` (token, sid, home, mine, n), with their number
+        and the sizes in the groups among the holders of these."""
+        posts = rows.repartition("token").dropDuplicates(["token", "sid"])
+        unions = posts.groupBy("token", F.col("home").alias("gid"), F.col("mine").alias("many")).agg(F.min("n").alias("lo"), F.max("n").alias("hi"))
+        first = F.when(F.col("many"), ~F.col("mine") | (F.col("home") < F.col("gid")))
+        met = posts.join(unions, "token").where(
+            (F.col("home") != F.col("gid")) & first.otherwise(~F.col("mine") & (F.col("sid") < F.col("gid")) & _near("n", "lo"))
+        )
+        return met.groupBy("sid", "gid", "many").agg(F.first("n").alias("n"), F.count("*").alias("c"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
+
     def _merged(self, unions: DataFrame) -> DataFrame:
         return unions.repartition("key").mapInArrow(_unions, UNIONS)
 
