@@ -4,18 +4,19 @@ The rules' regular expressions are compiled here: parsed, turned into one nondet
 automaton over bytes that may start anywhere, made deterministic by subset construction,
 minimised by partition refinement and laid out as one flat transition array over byte
 classes.  A text is then scanned for every rule in one pass over its bytes.  No rule spans
-a line feed, so lines are the units; a line in which a rule accepts is handed to that
-rule's exact matcher, which yields its leftmost non-overlapping spans and applies the
-rule's length test.
+a line feed, so lines are the units.  In a line in which a rule accepts, that rule's own
+automaton, compiled in the same way but begun at one byte, gives its leftmost non-overlapping
+spans: the longest run from each place where it may begin.  It accepts twice, for a match and
+for one that is long enough, so the length test comes out of the automaton as well.
 
 Defined results: a null text counts as empty; a null id stays null; an empty table gives no
-rows; spans are in code points, end exclusive; other columns are ignored.
+rows; spans are in code points, end exclusive; a very long text is scanned in one go; repeated
+rows are scanned alike; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
-import re
 from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -28,36 +29,38 @@ from pyspark.sql import functions as F
 
 @dataclass(frozen=True)
 class Rule:
-    """`scan` goes into the automaton; `match`, `group` and `least` decide the spans."""
+    """`scan` is the least beginning that shows a match, `match` the whole of it, and `enough` a
+    match that passes the length test; `least` is a length that the span must have beside."""
 
     kind: str
     scan: str
     match: str
-    group: int = 0
+    enough: str
     least: int = 0
 
 
 _KEYWORD = (
     "([pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]"
-    "|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])"
+    "|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])[\"']? *[:=] *[\"']?"
 )
+
+
+def _rule(kind: str, head: str, body: str, most: int, least: int = 0) -> Rule:
+    """A head followed by a run of `body`; matches with fewer than `most` of it are dropped."""
+    return Rule(kind, head + body, head + body + "+", head + body + "{%d}" % most + body + "*", least)
+
+
 #: The base kinds in their listed order, then further well-known key formats.
 RULES = (
-    Rule(
-        "assign",
-        _KEYWORD + "[\"']? *[:=] *[\"']?[A-Za-z0-9+/_.=-]",
-        _KEYWORD + "[\"']?\\x20*[:=]\\x20*[\"']?([A-Za-z0-9+/_.=-]+)",
-        2,
-        12,
-    ),
-    Rule("access", "AKIA[A-Z0-9]", "AKIA[A-Z0-9]+", 0, 18),
-    Rule("hex", "[0-9a-f]{16}", "[0-9a-f]+", 0, 16),
-    Rule("github", "gh[pousr]_[A-Za-z0-9]{8}", "gh[pousr]_[A-Za-z0-9]+", 0, 40),
-    Rule("slack", "xox[abprs]-[A-Za-z0-9]", "xox[abprs]-[A-Za-z0-9-]+", 0, 15),
-    Rule("google", "AIza[A-Za-z0-9_-]", "AIza[A-Za-z0-9_-]+", 0, 39),
-    Rule("stripe", "[rs]k_(live|test)_[A-Za-z0-9]", "[rs]k_(?:live|test)_[A-Za-z0-9]+", 0, 24),
-    Rule("private_key", "-----BEGIN [A-Z ]*PRIVATE KEY-----", "-----BEGIN [A-Z ]*PRIVATE KEY-----"),
-    Rule("jwt", "eyJ[A-Za-z0-9_-]+[.]eyJ", "eyJ[A-Za-z0-9_-]+[.]eyJ[A-Za-z0-9_-]+[.][A-Za-z0-9_-]+", 0, 40),
+    _rule("assign", _KEYWORD, "[A-Za-z0-9+/_.=-]", 12),
+    _rule("access", "AKIA", "[A-Z0-9]", 14),
+    Rule("hex", "[0-9a-f]{16}", "[0-9a-f]+", "[0-9a-f]{16}[0-9a-f]*"),
+    _rule("github", "gh[pousr]_", "[A-Za-z0-9]", 36),
+    _rule("slack", "xox[abprs]-", "[A-Za-z0-9-]", 10),
+    _rule("google", "AIza", "[A-Za-z0-9_-]", 35),
+    _rule("stripe", "[rs]k_(live|test)_", "[A-Za-z0-9]", 16),
+    Rule("private_key", *["-----BEGIN [A-Z ]*PRIVATE KEY-----"] * 3),
+    Rule("jwt", "eyJ[A-Za-z0-9_-]+[.]eyJ", *["eyJ[A-Za-z0-9_-]+[.]eyJ[A-Za-z0-9_-]+[.][A-Za-z0-9_-]+"] * 2, 40),
 )
 BASE_KINDS = ("assign", "access", "hex")
 
@@ -175,9 +178,9 @@ class Automaton:
     states: int
 
 
-@lru_cache(maxsize=4)
-def compile_rules(patterns: tuple[str, ...]) -> Automaton:
-    """One automaton for `patterns`, each of which may begin at any byte."""
+@lru_cache(maxsize=64)
+def compile_rules(patterns: tuple[str, ...], anywhere: bool = True) -> Automaton:
+    """One automaton for `patterns`, each of which may begin at any byte, or only at the first."""
     nfa = _Nfa()
     root, goal = nfa.state(), {}
     for i, pattern in enumerate(patterns):
@@ -206,7 +209,7 @@ def compile_rules(patterns: tuple[str, ...]) -> Automaton:
         row = []
         for c in range(width):
             to = {t for s in states for chars, t in nfa.moves[s] if sample[c] in chars}
-            nxt = closure(to | {root})
+            nxt = closure(to | {root}) if anywhere else closure(to)
             if nxt not in number:
                 number[nxt] = len(number)
                 queue.append(nxt)
@@ -252,6 +255,47 @@ def lines_hit(data: bytes, machine: Automaton) -> Iterator[tuple[int, bytes, int
         at = end + 1
 
 
+class Extent:
+    """A rule's own automaton, and the bytes that a match may begin with."""
+
+    def __init__(self, rule: Rule):
+        self.machine = m = compile_rules((rule.match, rule.enough), False)
+        self.least = rule.least
+        width = max(m.byte_class) + 1
+        start = m.step[:width]
+        dead = next((s for s in range(0, len(m.step), width) if s not in m.rules_of and set(m.step[s : s + width]) == {s}), -1)
+        self.dead = dead
+        self.firsts = bytes(b for b in range(256) if start[m.byte_class[b]] != dead)
+
+    def spans(self, line: bytes) -> Iterator[tuple[int, int]]:
+        """The leftmost non-overlapping longest matches of a line that are long enough."""
+        m, at, size = self.machine, 0, len(line)
+        step, edge, rules_of, dead = m.step, m.accepting_from, m.rules_of, self.dead
+        classes, starts = line.translate(m.byte_class), set(self.firsts)
+        while at < size:
+            if line[at] not in starts:
+                at += 1
+                continue
+            state = end = mask = 0
+            for i in range(at, size):
+                state = step[state + classes[i]]
+                if state >= edge:
+                    end, mask = i + 1, rules_of[state]
+                elif state == dead:
+                    break
+            if not end:
+                at += 1
+                continue
+            if mask & 2 and end - at >= self.least:
+                yield at, end
+            at = end
+
+
+@lru_cache(maxsize=64)
+def _extent(rule: Rule) -> Extent:
+    return Extent(rule)
+
+
 def find_secrets(text: str, rules: tuple[Rule, ...] = RULES, machine: Automaton | None = None) -> list[tuple[str, int, int]]:
     """(kind, start, end) of each secret, code points, by rule and then by place."""
     machine = machine or compile_rules(tuple(r.scan for r in rules))
@@ -260,9 +304,7 @@ def find_secrets(text: str, rules: tuple[Rule, ...] = RULES, machine: Automaton
     for at, line, mask in lines_hit(data, machine):
         for i, rule in enumerate(rules):
             if mask >> i & 1:
-                for m in _exact(rule.match).finditer(line):
-                    if len(m[rule.group]) >= rule.least:
-                        found.append((i, at + m.start(), at + m.end()))
+                found += [(i, at + a, at + b) for a, b in _extent(rule).spans(line)]
     if not found:
         return []
     ascii_only = len(data) == len(text)
@@ -270,11 +312,6 @@ def find_secrets(text: str, rules: tuple[Rule, ...] = RULES, machine: Automaton
     return [(rules[i].kind, point(a), point(b)) for i, a, b in sorted(found)]
 
 
-@lru_cache(maxsize=64)
-def _exact(pattern: str) -> re.Pattern:
-    return re.compile(pattern.encode())
-
-
 def written(spans: list[tuple[str, int, int]], kinds: tuple[str, ...]) -> str:
     """kind:start:end by start, then kind as listed, comma-joined."""
     rank = {k: i for i, k in enumerate(kinds)}
