@@ -1,11 +1,16 @@
 """Licence scan: Dice coefficient over word bigrams against licence templates.
 
-A text is lower-cased (A-Z), everything but letters and digits of ASCII becomes a gap, and
-its units are its lines and, where its words number at most four times the most bigrams that
-can match, the whole text.  A unit is compared with a template only if the
-size bound allows the threshold at all: with t the least coefficient, the numbers of distinct
-bigrams may differ by a factor of (2 - t) / t at most.  DataFrame functions only; the
-templates are a fixed handful of literals, so nothing is joined or shuffled.
+A text is lower-cased (A-Z) and everything but letters and digits of ASCII becomes a gap.  Its
+units are its lines, the whole text, and windows of words: as wide as a template, beginning at
+every eighth part of its width and at the last place, for templates that no line and not the
+whole text matched (a notice wrapped over lines above other text).  Of a template's windows the
+best counts, of equal ones the first.
+
+Two size bounds prune.  With t the least coefficient, the numbers of distinct bigrams may differ
+by a factor of (2 - t) / t at most; and a unit within t of a template holds t / (2 - t) of the
+template's bigrams at least, so a template of which the whole text holds fewer matches none of
+its units.  Most texts keep no template and none of their units is read.  DataFrame functions
+only; the templates are a fixed handful of literals, so nothing is joined or shuffled.
 
 Defined results: a null or empty text has no units and matches nothing; ties go to the
 template named first in the alphabet; repeated lines match once each; a null id stays null;
@@ -14,6 +19,8 @@ an empty table gives no rows; other columns are ignored.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -33,6 +40,20 @@ TEMPLATES = {
         "permissions and limitations under the License."
     ),
     "bsd-3-clause-line": "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file.",
+    "bsd-2-clause-text": (
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that "
+        "the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, "
+        "this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the "
+        "above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other "
+        "materials provided with the distribution. THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "
+        "\"AS IS\" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF "
+        "MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR "
+        "CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES "
+        "(INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR "
+        "BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, "
+        "OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED "
+        "OF THE POSSIBILITY OF SUCH DAMAGE."
+    ),
     "cc-by-4.0-line": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
     "cc-by-nc-4.0-line": "Licensed under CC BY-NC 4.0.",
     "cc-by-sa-4.0-line": "Licensed under CC BY-SA 4.0.",
@@ -82,8 +103,10 @@ def bigrams(words: list[str]) -> list[str]:
     return sorted({f"{a} {b}" for a, b in zip(words, words[1:])})
 
 
-def _unit_bigrams(unit: Column) -> Column:
-    words = F.split(unit, " ")
+_KNOWN = "array<struct<i:int,g:array<string>,width:int,few:int>>"
+
+
+def _bigrams_of(words: Column) -> Column:
     pairs = F.zip_with(
         F.slice(words, F.lit(1), F.greatest(F.size(words) - 1, F.lit(0))),
         F.slice(words, F.lit(2), F.greatest(F.size(words) - 1, F.lit(0))),
@@ -92,60 +115,79 @@ def _unit_bigrams(unit: Column) -> Column:
     return F.array_distinct(pairs)
 
 
+def _unit_bigrams(unit: Column) -> Column:
+    return _bigrams_of(F.split(unit, " "))
+
+
 def _once(df: DataFrame, name: str, value: Column) -> DataFrame:
     """`df` with a column that is worked out once per row, however often it is used later."""
     return df.select("doc_id", F.explode(F.array(value)).alias(name))
 
 
+def _gaps_out(low: Column) -> Column:
+    return F.trim(F.regexp_replace(low, "[^a-z0-9]+", " "))
+
+
 def matches(
     docs: DataFrame, templates: dict[str, str] = TEMPLATES, least: float = LEAST_DICE,
     id_col: str = "doc_id", text_col: str = "text",
 ) -> DataFrame:
     """(doc_id, m): m holds (unit, template, dice) of each unit whose best template reaches `least`.
 
-    `unit` is the line's number from 1, or 0 for the whole text.
+    `unit` is the line's number from 1, 0 for the whole text, and for a window less the number of
+    its first word.
     """
-    names, grams = sorted(templates), [bigrams(normal_words(templates[n])) for n in sorted(templates)]
+    names, words_of = sorted(templates), [normal_words(templates[n]) for n in sorted(templates)]
+    grams = [bigrams(w) for w in words_of]
     room = (2 - least) / least
-    fewest, most = min(map(len, grams)) / room, max(map(len, grams)) * room
+    known = [
+        F.struct(F.lit(-i).alias("i"), F.array(*map(F.lit, g)).alias("g"), F.lit(len(w)).alias("width"), F.lit(math.ceil(len(g) / room - 1e-9)).alias("few"))
+        for i, (w, g) in enumerate(zip(words_of, grams))
+    ]
+    every = F.array(*map(F.lit, sorted({x for g in grams for x in g})))
     low = F.translate(null_safe_text(text_col), UPPER, LOWER)
-    lines = F.split(F.regexp_replace(low, "[^a-z0-9\n]+", " "), "\n")
-    out = _once(docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col)), "lines", lines)
-
-    # Distinct bigrams are at most the gaps between words: a unit with too few is out unread.
-    gaps = lambda w: F.length(w) - F.length(F.replace(w, F.lit(" "), F.lit("")))
-    units = F.transform(
-        F.concat(F.array(F.array_join("lines", " ")), F.col("lines")),
-        lambda u, i: F.struct(i.alias("unit"), F.trim(u).alias("words")),
-    )
-    units = F.filter(
-        units, lambda u: (gaps(u["words"]) >= F.lit(fewest)) & ((u["unit"] > 0) | (gaps(u["words"]) <= F.lit(4 * most)))
-    )
-    out = _once(out, "units", units)
-    grams_of = F.transform(
-        "units",
-        lambda u: F.struct(u["unit"].alias("unit"), _unit_bigrams(F.regexp_replace(u["words"], " +", " ")).alias("grams")),
-    )
-    out = _once(out, "units", F.filter(grams_of, lambda u: F.size(u["grams"]).between(fewest, most)))
-
-    known = F.array(*[F.struct(F.lit(-i).alias("i"), F.array(*map(F.lit, g)).alias("g")) for i, g in enumerate(grams)])
-
-    def coefficient(u: Column, t: Column) -> Column:
-        mine, its = F.size(u["grams"]), F.size(t["g"])
-        fits = (mine * F.lit(room) >= its) & (mine <= its * F.lit(room))
-        same = F.size(F.array_intersect(u["grams"], t["g"]))
-        return F.struct(F.when(fits, 2.0 * same / (mine + its)).otherwise(F.lit(0.0)).alias("dice"), t["i"].alias("i"))
-
-    best = F.transform(
-        "units",
-        lambda u: F.struct(u["unit"].alias("unit"), F.array_max(F.transform(known, lambda t: coefficient(u, t))).alias("top")),
+    out = docs.select(F.col(id_col).cast("long").alias("doc_id"), low.alias("low"))
+    out = out.select("doc_id", F.explode(F.array(F.struct("low", _gaps_out(F.col("low")).alias("flat")))).alias("t"))
+    own = _unit_bigrams(F.col("t.flat"))
+    out = out.select("doc_id", "t", F.explode(F.array(F.struct(own.alias("all"), F.array_intersect(own, every).alias("hits")))).alias("g"))
+    asked = F.filter(F.array(*known), lambda t: F.size(F.array_intersect(F.col("g.hits"), t["g"])) >= t["few"])
+    asked = F.when(F.size("g.hits") >= min(math.ceil(len(g) / room - 1e-9) for g in grams), asked).otherwise(F.array().cast(_KNOWN))
+    out = out.select("doc_id", "t", "g", F.explode(F.array(asked)).alias("asked"))
+    some = F.size("asked") > 0
+
+    def coefficient(mine: Column, t: Column) -> Column:
+        n, its = F.size(mine), F.size(t["g"])
+        fits = (n * F.lit(room) >= its) & (n <= its * F.lit(room))
+        return F.when(fits, 2.0 * F.size(F.array_intersect(mine, t["g"])) / (n + its)).otherwise(F.lit(0.0))
+
+    def top(mine: Column) -> Column:
+        return F.array_max(F.transform("asked", lambda t: F.struct(coefficient(mine, t).alias("dice"), t["i"].alias("i"))))
+
+    lines = F.transform(
+        F.split("t.low", "\n"), lambda x, i: F.struct((i + 1).alias("unit"), top(_unit_bigrams(_gaps_out(x))).alias("top"))
     )
+    whole = F.array(F.struct(F.lit(0).alias("unit"), top(F.col("g.all")).alias("top")))
+    units = F.filter(F.concat(whole, lines), lambda m: m["top"]["dice"] >= F.lit(least))
+    none = F.array().cast("array<struct<unit:int,top:struct<dice:double,i:int>>>")
+    out = out.select("doc_id", "t", "asked", F.explode(F.array(F.when(some, units).otherwise(none))).alias("units"))
+    missed = F.filter("asked", lambda t: ~F.exists("units", lambda m: m["top"]["i"] == t["i"]))
+    out = out.select("doc_id", "units", F.explode(F.array(F.struct(F.split("t.flat", " ").alias("words"), missed.alias("missed")))).alias("w"))
+
+    def window(t: Column) -> Column:
+        """(dice, -first word from 1) of the template's best window."""
+        last = F.greatest(F.size("w.words") - t["width"], F.lit(0)) + 1
+        starts = F.concat(F.sequence(F.lit(1), last, F.greatest(F.lit(1), F.floor(t["width"] / F.lit(8)).cast("int"))), F.array(last))
+        dice = lambda at: coefficient(_bigrams_of(F.slice("w.words", at, t["width"])), t)
+        return F.array_max(F.transform(starts, lambda at: F.struct(dice(at).alias("dice"), (-at).alias("unit"))))
+
+    windows = F.transform("w.missed", lambda t: F.struct(window(t).alias("best"), t["i"].alias("i")))
+    windows = F.transform(windows, lambda m: F.struct(m["best"]["unit"].alias("unit"), F.struct(m["best"]["dice"].alias("dice"), m["i"].alias("i")).alias("top")))
+    windows = F.filter(windows, lambda m: m["top"]["dice"] >= F.lit(least))
+    found = F.concat("units", F.when(F.size("w.missed") > 0, windows).otherwise(none))
     name = lambda i: F.element_at(F.array(*map(F.lit, names)), 1 - i)
-    found = F.transform(
-        F.filter(best, lambda m: m["top"]["dice"] >= F.lit(least)),
-        lambda m: F.struct(m["unit"], name(m["top"]["i"]).alias("template"), F.round(m["top"]["dice"], 6).alias("dice")),
-    )
-    return _once(out, "m", found)
+    return _once(out, "m", F.transform(
+        found, lambda m: F.struct(m["unit"], name(m["top"]["i"]).alias("template"), F.round(m["top"]["dice"], 6).alias("dice"))
+    ))
 
 
 def scan(
@@ -155,7 +197,7 @@ def scan(
     """One row per document: its matches, their number and the best template."""
     found = matches(docs, templates, least, id_col, text_col)
     ranked = F.array_sort(F.transform("m", lambda m: F.struct((-m["dice"]).alias("d"), m["template"].alias("t"))))
-    written = F.array_join(F.transform("m", lambda m: F.concat_ws(":", m["unit"].cast("string"), m["template"])), ",")
+    written = F.array_join(F.transform(F.array_sort("m"), lambda m: F.concat_ws(":", m["unit"].cast("string"), m["template"])), ",")
     return found.select(
         "doc_id",
         F.size("m").cast("long").alias("n_matches"),
@@ -167,29 +209,43 @@ def scan(
 
 def oracle(templates: dict[str, str] = TEMPLATES, least: float = LEAST_DICE) -> str:
     rows = ", ".join(
-        "('{}', [{}])".format(name, ", ".join(f"'{g}'" for g in bigrams(normal_words(t)))) for name, t in sorted(templates.items())
+        "('{}', {}, [{}])".format(name, len(normal_words(t)), ", ".join(f"'{g}'" for g in bigrams(normal_words(t)))) for name, t in sorted(templates.items())
     )
-    most = max(len(bigrams(normal_words(t))) for t in templates.values()) * (2 - least) / least
+    room = (2 - least) / least
+    grams = "list_distinct([p[1] || ' ' || p[2] for p in list_zip(ws[:-2], ws[2:])])"
     return rf"""
-WITH templates(template, tg) AS (VALUES {rows}),
-low AS (SELECT doc_id, regexp_replace(translate(coalesce(text, ''), '{UPPER}', '{LOWER}'), '[^a-z0-9\n]+', ' ', 'g') AS t FROM documents),
+WITH templates(template, width, tg) AS (VALUES {rows}),
+low AS (SELECT doc_id, translate(coalesce(text, ''), '{UPPER}', '{LOWER}') AS t FROM documents),
+flat AS (SELECT doc_id, string_split(trim(regexp_replace(t, '[^a-z0-9]+', ' ', 'g')), ' ') AS ws FROM low),
 lines AS (SELECT doc_id, string_split(t, chr(10)) AS l FROM low),
 units AS (
-  SELECT doc_id, u - 1 AS unit, trim(regexp_replace(list_prepend(array_to_string(l, ' '), l)[u], ' +', ' ', 'g')) AS w
-  FROM (SELECT doc_id, l, unnest(range(1, len(l) + 2)) AS u FROM lines)),
-grams AS (
-  SELECT doc_id, unit, list_distinct([p[1] || ' ' || p[2] for p in list_zip(ws[:-2], ws[2:])]) AS g
-  FROM (SELECT doc_id, unit, string_split(w, ' ') AS ws FROM units)
-  WHERE len(ws) >= 2 AND (unit > 0 OR len(ws) - 1 <= {4 * most})),
+  SELECT doc_id, 0 AS unit, ws FROM flat UNION ALL
+  SELECT doc_id, u AS unit, string_split(trim(regexp_replace(l[u], '[^a-z0-9]+', ' ', 'g')), ' ') AS ws
+  FROM (SELECT doc_id, l, unnest(range(1, len(l) + 1)) AS u FROM lines)),
+grams AS (SELECT doc_id, unit, {grams} AS g FROM units WHERE len(ws) >= 2),
 scored AS (
   SELECT doc_id, unit, template, 2.0 * len(list_intersect(g, tg)) / (len(g) + len(tg)) AS dice FROM grams, templates
-  WHERE len(g) * {(2 - least) / least} >= len(tg) AND len(g) <= len(tg) * {(2 - least) / least}),
+  WHERE len(g) * {room} >= len(tg) AND len(g) <= len(tg) * {room}),
 best AS (
-  SELECT doc_id, unit, template, round(dice, 6) AS dice FROM scored WHERE dice >= {least}
+  SELECT doc_id, unit, template, dice FROM scored WHERE dice >= {least}
   QUALIFY row_number() OVER (PARTITION BY doc_id, unit ORDER BY dice DESC, template) = 1),
+missed AS (
+  SELECT f.doc_id, f.ws, t.* FROM (SELECT f.doc_id, f.ws, g.g FROM flat f JOIN grams g ON f.doc_id = g.doc_id AND g.unit = 0) f, templates t
+  WHERE len(list_intersect(f.g, t.tg)) >= ceil(len(t.tg) / {room} - 1e-9)
+    AND NOT EXISTS (SELECT 1 FROM best b WHERE b.doc_id = f.doc_id AND b.template = t.template)),
+starts AS (
+  SELECT *, unnest(list_append(range(1, greatest(len(ws) - width, 0) + 2, greatest(1, width // 8)), greatest(len(ws) - width, 0) + 1)) AS a FROM missed),
+windows AS (SELECT doc_id, template, tg, a, ws[a : a + width - 1] AS ws FROM starts),
+window_scores AS (
+  SELECT doc_id, -a AS unit, template, 2.0 * len(list_intersect(g, tg)) / (len(g) + len(tg)) AS dice
+  FROM (SELECT doc_id, template, tg, a, {grams} AS g FROM windows)
+  WHERE len(g) * {room} >= len(tg) AND len(g) <= len(tg) * {room}),
+all_best AS (
+  SELECT * FROM best UNION ALL
+  SELECT * FROM window_scores WHERE dice >= {least} QUALIFY row_number() OVER (PARTITION BY doc_id, template ORDER BY dice DESC, unit DESC) = 1),
 per_doc AS (
-  SELECT doc_id, count(*) AS n, arg_min(template, (-dice, template)) AS license, max(dice) AS dice,
-         string_agg(unit || ':' || template, ',' ORDER BY unit) AS matches FROM best GROUP BY doc_id)
+  SELECT doc_id, count(*) AS n, arg_min(template, (-round(dice, 6), template)) AS license, max(round(dice, 6)) AS dice,
+         string_agg(unit || ':' || template, ',' ORDER BY unit, template) AS matches FROM all_best GROUP BY doc_id)
 SELECT d.doc_id, coalesce(n, 0)::BIGINT AS n_matches, license, dice, coalesce(matches, '') AS matches
 FROM documents d LEFT JOIN per_doc p ON d.doc_id = p.doc_id
 """
