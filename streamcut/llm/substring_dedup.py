@@ -256,14 +256,15 @@ def cut_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     parsed = kept.put("parsed", rows.mapInArrow(_parse, PARSED))
     base = kept.put("base", parsed.drop("occ"))
     occ = parsed.select("uid", F.explode("occ").alias("o")).select("uid", "o.key", "o.body", "o.j")
-    shared = occ.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
-    occ = kept.put("shared", occ.join(shared, "key"))
+    shared = kept.put("shared-keys", occ.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key"))
+    occ = kept.put("shared", occ.join(shared, "key"))  # both sides as dealt, so a hot key can be split
     kept.drop("parsed")
 
     classes = occ.groupBy("key", "body").agg(F.count("*").alias("n"), F.min(F.struct("uid", "j")).alias("rep"))
     classes = kept.put("classes", classes)
-    several = classes.groupBy("key").agg(F.count("*").alias("m"))
-    status = occ.join(classes.join(several, "key"), ["key", "body"]).select(
+    several = kept.put("several", classes.groupBy("key").agg(F.count("*").alias("m")))
+    classes = kept.put("ranked", classes.join(several, "key"))
+    status = occ.join(classes, ["key", "body"]).select(
         "uid", "j", (F.col("n") > 1).alias("whole"),
         ((F.col("m") > 1) & ((F.col("n") == 1) | ((F.col("rep.uid") == F.col("uid")) & (F.col("rep.j") == F.col("j"))))).alias("show"),
     ).where("whole or show")
