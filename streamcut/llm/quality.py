@@ -6,10 +6,12 @@ best labelling.  A document stays if the share of its word characters that lies
 lines reaches `least_share`, and if it passes the base rules on length and repetition.
 
 The field is fitted here on a bounded sample of labelled documents (`sample` of them, those
-with the smallest hash of their id): maximum likelihood with forward-backward sums, all
-documents of the sample advancing together.  Lines of good documents are content; in bad
-documents the lines that a first fit already tells apart are boilerplate and the rest are
-left content, since a bad document still has ordinary lines.
+with the smallest hash of their id).  Tasks turn their whole texts into line features, cut into
+chains of at most `CHAIN` lines; the driver gets at most `SAMPLE_CHAINS` of these, by hash, and
+no text.  Fitting is by maximum likelihood with forward-backward sums, all chains advancing
+together.  Lines of good documents are content; in bad documents the lines that a first fit
+already tells apart are boilerplate and the rest are left content, since a bad document still
+has ordinary lines.
 
 Defined results: a null or empty text has no words and fails the base rules; a null id stays
 null; an empty table gives no rows; without usable labels every line is content, so only the
@@ -32,8 +34,8 @@ LEAST_WORDS, MOST_REPEATED_PCT = 10, 20
 LEAST_CONTENT_SHARE = 0.5
 #: Labelled documents used for fitting, at most.
 SAMPLE_DOCS = 500
-#: Lines of a sampled document used for fitting, at most.
-SAMPLE_LINES = 60
+#: Lines of a chain that is fitted on, and such chains, at most.
+CHAIN, SAMPLE_CHAINS = 64, 2000
 _GAPS = " \t\n\x0b\x0c\r"
 _SYM, _DIGIT = SYMBOLS.encode(), b"0123456789"
 _UPPER = bytes(range(65, 91))
@@ -143,20 +145,31 @@ def fit_chain(chains: list[np.ndarray], labels: list[np.ndarray], rounds: int =
     return w, pair
 
 
+CHAINS = "doc_id long, chain int, features array<double>"
+
+
+def _chains(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Line features of whole texts, in chains of at most `CHAIN` lines, one line after the other."""
+    for batch in batches:
+        for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            feats = lines_of((text or "").encode("utf-8", "surrogatepass"))[0]
+            rows = [np.array(feats[i : i + CHAIN]).ravel() for i in range(0, len(feats), CHAIN)]
+            cols = [pa.array([key] * len(rows), pa.int64()), pa.array(range(len(rows)), pa.int32()), pa.array(rows, pa.list_(pa.float64()))]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "chain", "features"])
+
+
 def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE_DOCS, id_col: str = "doc_id", text_col: str = "text"):
     """Weights fitted on at most `sample` labelled documents; zeros where labels are of one kind."""
     zero = np.zeros((len(FEATURES), 2)), np.zeros((2, 2))
     marked = labels.where("quality in (0, 1)").select(F.col("doc_id").cast("long"), F.col("quality").cast("int"))
-    chosen = dict(map(tuple, marked.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).collect()))
+    chosen = dict(map(tuple, marked.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample).collect()))
     if not chosen:
         return zero
-    rows = docs.where(F.col(id_col).isin(list(chosen))).select(F.col(id_col), F.col(text_col).cast("string"))
-    chains, good = [], []
-    for key, text in sorted((r for r in rows.collect() if r[1]), key=lambda r: r[0]):
-        feats = lines_of(text.encode("utf-8", "replace"))[0][:SAMPLE_LINES]
-        if feats:
-            chains.append(np.array(feats))
-            good.append(chosen[key])
+    rows = docs.where(F.col(id_col).isin(list(chosen))).select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string"))
+    line = [F.xxhash64("doc_id", "chain"), F.col("doc_id"), F.col("chain"), F.col("features")]
+    found = rows.mapInArrow(_chains, CHAINS).orderBy(*line).limit(SAMPLE_CHAINS).collect()
+    chains = [np.array(r["features"]).reshape(-1, len(FEATURES)) for r in found]
+    good = [chosen[r["doc_id"]] for r in found]
     if len(set(good)) < 2:
         return zero
     first = [np.full(len(c), g) for c, g in zip(chains, good)]
