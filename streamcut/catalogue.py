@@ -148,7 +148,7 @@ def _refine(spark, sf) -> DataFrame:
 
 def _spectral(spark, sf) -> DataFrame:
     _, arcs, vs = graph(spark, sf, "page_links")
-    return offline.spectral_split(arcs, vs, 12)
+    return offline.spectral_split(arcs, vs)
 
 
 def _restream(spark, sf) -> DataFrame:
@@ -291,6 +291,83 @@ def _udtf(spark, sf) -> DataFrame:
     return sqlapi.place_sql(arcs, ordered(spark, sf, "page_links", "random"), 4)
 
 
+# --- the experiments ----------------------------------------------------------------------
+
+#: Graphs of the grid that come from the tables.
+GRID = ("part_lattice", "user_follow", "page_links", "doc_shared_lines")
+
+
+def _grid_cells(spark, sf) -> DataFrame:
+    """The grid of all methods, orders, parts and repeats, run once per session and input."""
+    key = (spark.sparkContext.applicationId, sf, "grid")
+    if key not in _kept:
+        some = {name: (graphs.FAMILY[name], graph(spark, sf, name)[0]) for name in GRID}
+        _kept[key] = (written(experiments.full_grid(spark, some | experiments.synthetic(spark)), "grid"),)
+    return _kept[key][0]
+
+
+def _table_gains(spark, sf) -> DataFrame:
+    return measures.gain_summary(_grid_cells(spark, sf).where("heuristic <> 'offline'"))
+
+
+def _table_families(spark, sf) -> DataFrame:
+    return measures.gain_by_family(_grid_cells(spark, sf).where("heuristic <> 'offline'"))
+
+
+def _grid_means(spark, sf) -> DataFrame:
+    rows = _grid_cells(spark, sf).groupBy("graph", "heuristic", "ordering", "k")
+    return rows.agg(F.round(F.avg("cut_frac"), 6).alias("cut_frac"), F.round(F.avg("gain"), 6).alias("gain"), F.count("*").alias("runs"))
+
+
+def _figure_cluster(spark, sf) -> DataFrame:
+    return experiments.figure(spark, "power_cluster", "synthetic", written(generators.clustered_power_law(spark, 10_000, 13), "pl"), 4)
+
+
+def _figure_social(spark, sf) -> DataFrame:
+    return experiments.figure(spark, "cust_supp", "social", graph(spark, sf, "cust_supp")[0], 8, (1,))
+
+
+def _figure_mesh(spark, sf) -> DataFrame:
+    return experiments.figure(spark, "part_lattice", "mesh", graph(spark, sf, "part_lattice")[0], 4, (1, 2, 3, 4, 5))
+
+
+def _rounded(cells: DataFrame) -> DataFrame:
+    kept = ["graph", "heuristic", "ordering", "k", "run", "cut", "edges"]
+    return cells.select(*kept, *[F.round(c, 6).alias(c) for c in ("cut_frac", "imbalance", "gain")])
+
+
+def _figure_sizes(spark, sf) -> DataFrame:
+    return _rounded(experiments.size_scaling(spark))
+
+
+def _figure_parts(spark, sf) -> DataFrame:
+    return _rounded(experiments.k_scaling(spark))
+
+
+def _ranked_graph(spark, sf) -> DataFrame:
+    """A directed graph with locality: the mesh of events in time."""
+    return graphs.edges(spark, sf, "event_mesh")
+
+
+def _pagerank_table(k: int, repeats: int, spark, sf) -> DataFrame:
+    return experiments.pagerank_table(experiments.pagerank_runs(_ranked_graph(spark, sf), k, repeats))
+
+
+def _choice(spark, sf) -> DataFrame:
+    rows = None
+    for name in GRID:
+        arcs = graph(spark, sf, name)[1]
+        one = measures.degree_stats(arcs).crossJoin(measures.clustering(arcs))  # a row each
+        one = one.select(F.lit(name).alias("graph"), "avg_deg", (F.col("max_deg") / F.col("avg_deg")).alias("skew"), F.coalesce("clustering", F.lit(0.0)).alias("clustering"))
+        rows = one if rows is None else rows.union(one)
+    return experiments.choice_by_records(_grid_cells(spark, sf), written(rows, "features"))
+
+
+def _metadata_cut(spark, sf) -> DataFrame:
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("v"), F.col("source").alias("grp"))
+    return experiments.metadata_against_hashing(graph(spark, sf, "doc_shared_lines")[0], docs)
+
+
 def flagship(spark: SparkSession, sf: str) -> DataFrame:
     """Linear greedy beside hashing on the part lattice: cut, fraction and sizes."""
     edges, arcs, _ = graph(spark, sf, "part_lattice")
@@ -334,6 +411,7 @@ _placement("place_ldg_dfs", "part_lattice", "dfs")
 _placement("place_pb", "page_links", "random", heuristic="prefer_big", weight="none")
 _placement("place_ab", "page_links", "random", heuristic="avoid_big", weight="none")
 _placement("place_pb_quantile", "page_links", "random", heuristic="prefer_big", weight="none", big=BigRule("quantile", 0.95))
+_placement("place_bb_running", "page_links", "random", heuristic="balance_big", weight="none", big=BigRule("running_mean", 2.0))
 _placement("place_ge", "page_links", "random", heuristic="nibble", weight="none", buffer=64)
 
 _STATELESS = [
@@ -383,6 +461,20 @@ def queries() -> dict[str, Query]:
         "stream_session": _stream_session,
         "stream_dedup": _stream_dedup,
         "stream_place_ldg": _stream_place,
+        "table_gains": _table_gains,
+        "table_gains_by_family": _table_families,
+        "grid_means": _grid_means,
+        "figure_power_cluster": _figure_cluster,
+        "figure_social": _figure_social,
+        "figure_mesh": _figure_mesh,
+        "figure_sizes": _figure_sizes,
+        "figure_parts": _figure_parts,
+        "table_pagerank_16": partial(_pagerank_table, 16, 2),
+        "loaders_curve": lambda spark, sf: experiments.loaders_curve(graph(spark, sf, "part_lattice")[0]),
+        "offline_start": lambda spark, sf: experiments.offline_start(graph(spark, sf, "page_links")[0]),
+        "changed_graph": lambda spark, sf: experiments.changed_graph(graph(spark, sf, "part_lattice")[0]),
+        "metadata_against_hashing": _metadata_cut,
+        "choice_by_records": _choice,
         "op_udtf": _udtf,
     }
     out |= {name: partial(_stateless, kind, order) for name, kind, order in _STATELESS}
@@ -483,4 +575,11 @@ SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (
       SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events))
   GROUP BY user_id, g) GROUP BY user_id"""
     out["op_udtf"] = head("page_links", "random") + ",\n" + oracle.fold(4) + " SELECT v, t, part FROM placed"
+    out["stream_place_ldg"] = out["op_udtf"]
+    for kind in ("bfs", "dfs"):
+        out[f"order_{kind}"] = head("part_lattice", kind) + " SELECT v, t FROM ord"
+        out[f"place_ldg_{kind}"] = head("part_lattice", kind) + ",\n" + oracle.fold(4) + " SELECT v, t, part FROM placed"
+    out["order_bfs_levels"] = head("page_links", "bfs") + " SELECT v, t FROM ord"
+    out["metadata_hosts"], out["g_vec_knn"] = oracle.METADATA, oracle.KNN
+    out["gen_small_world"], out["gen_recursive_matrix"] = oracle.generated("small_world", 1000, 10), oracle.generated("rmat", 10, 9000)
     return out | relational.oracle_sql()

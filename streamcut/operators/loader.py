@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..plans.spec import Spec
 from ..plans.tables import written
 from . import buffered, stateless
-from .policies import State
+from .policies import Bigness, State
 from .stream import backward_arcs, degrees, oriented, wedges
 
 PLACED = "v long, t long, part int"
@@ -22,7 +22,7 @@ PLACED = "v long, t long, part int"
 def big_threshold(order_deg: DataFrame, spec: Spec) -> float:
     """Degrees above this are high."""
     rule = spec.big
-    if rule.kind == "fixed":
+    if rule.kind in ("fixed", "running_mean"):  # the latter is kept by the loader itself
         return float(rule.x)
     if rule.kind == "quantile":
         return float(order_deg.agg(F.percentile_approx("deg", rule.x, 10_000)).first()[0] or 0)
@@ -45,23 +45,35 @@ def _arrivals(batches: Iterator[pa.RecordBatch], names: list[str]):
         yield (*head, rows)
 
 
+def choose(state: State, near: dict[int, int], deg: int, t: int, closed, big: bool) -> int:
+    """The part of one arrival, from its earlier neighbours by part."""
+    heuristic = state.spec.heuristic
+    if heuristic == "greedy" or (heuristic == "balance_big" and not big):
+        return state.greedy_near(near, deg)
+    counts = [0] * state.k
+    for part, c in near.items():
+        counts[part] = c
+    return state.choose(counts, deg, t, closed, big)
+
+
 def _exact_fold(spec: Spec, capacity: int, edge_capacity: int, threshold: float, keep: int = 4096):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        state = State(spec, capacity, edge_capacity)
+        state, big = State(spec, capacity, edge_capacity), Bigness(spec, threshold)
         part_of: list[int] = [-1]
         out = []
         for t, v, deg, rows in _arrivals(batches, []):
-            counts = [0] * spec.k
+            near: dict[int, int] = {}
             closed = None
             for r in rows:
                 if r[1] is None:
-                    counts[part_of[r[0]]] += 1
+                    part = part_of[r[0]]
+                    near[part] = near.get(part, 0) + 1
             if spec.heuristic == "triangles":
                 closed = [0] * spec.k
                 for a, b in rows:
                     if b is not None and part_of[a] == part_of[b]:
                         closed[part_of[a]] += 1
-            part = state.take(state.choose(counts, deg, t, closed, deg > threshold), deg)
+            part = state.take(choose(state, near, deg, t, closed, big(deg)), deg)
             part_of.append(part)
             out.append((v, t, part))
             if len(out) >= keep:
@@ -120,33 +132,33 @@ def _epoch_fold(spec: Spec, capacity: int, edge_capacity: int, threshold: float,
     def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
         loader = int(key[0])
         state = State(spec, capacity, edge_capacity, sizes, loads, room_of[loader] if room_of else None)
+        big = Bigness(spec, threshold, sum(sizes), sum(loads))
         start = list(sizes)
         part_at: dict[int, int] = {}
         out = []
         heads = pdf[pdf["kind"] == 0].sort_values("t")
         known: dict[int, list[tuple[int, int]]] = {}
         inner: dict[int, list[int]] = {}
-        for t, kind, a, b in zip(pdf["t"], pdf["kind"], pdf["a"], pdf["b"]):
+        for t, kind, a, b in zip(*(pdf[c].tolist() for c in ("t", "kind", "a", "b"))):
             if kind == 1:
-                known.setdefault(t, []).append((int(a), int(b)))
+                known.setdefault(t, []).append((a, b))
             elif kind == 2:
-                inner.setdefault(t, []).append(int(a))
-        for t, v, deg in zip(heads["t"], heads["a"], heads["b"]):
-            counts = [0] * spec.k
-            for part, c in known.get(t, ()):
-                counts[part] += c
+                inner.setdefault(t, []).append(a)
+        for t, v, deg in zip(heads["t"].tolist(), heads["a"].tolist(), heads["b"].tolist()):
+            near = dict(known.get(t, ()))
             for tu in inner.get(t, ()):
-                if part_at.get(tu, -1) >= 0:
-                    counts[part_at[tu]] += 1
+                part = part_at.get(tu, -1)
+                if part >= 0:
+                    near[part] = near.get(part, 0) + 1
             true_sizes = list(state.sizes)
             if loaders > 1:  # the others are taken to fill up alike
                 state.sizes = [min(capacity, s + (loaders - 1) * (s - s0)) for s, s0 in zip(true_sizes, start)]
-            part = state.choose(counts, int(deg), int(t), None, deg > threshold)
+            part = choose(state, near, deg, t, None, big(deg))
             state.sizes = true_sizes
             if part >= 0:
-                state.take(part, int(deg))
-            part_at[int(t)] = part
-            out.append((int(v), int(t), part))
+                state.take(part, deg)
+            part_at[t] = part
+            out.append((v, t, part))
         return pd.DataFrame(out, columns=["v", "t", "part"]).astype({"part": "int32"})
 
     return run
@@ -171,7 +183,7 @@ def fold_epochs(arcs: DataFrame, order: DataFrame, spec: Spec, loaders: int = 4,
     ends = _epoch_bounds(n, first if loaders > 1 else n, growth)
     epoch_of = lambda c: sum((F.when(c > e, 1).otherwise(0) for e in ends[:-1]), F.lit(0))
     back = backward_arcs(arcs, order).withColumn("epoch", epoch_of(F.col("t")))
-    path = written(back, "backward")
+    path = written(back, "backward", "epoch")  # an epoch reads its own folder alone
     sizes, loads = [0] * spec.k, [0] * spec.k
     pieces: list[DataFrame] = []
     begin = 0

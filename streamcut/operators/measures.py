@@ -62,7 +62,7 @@ def gain_column(h, off, rnd):
 
 def gain_summary(results: DataFrame) -> DataFrame:
     """Mean gain per heuristic, one column per order."""
-    return results.groupBy("heuristic").pivot("ordering").agg(F.round(100 * F.avg("gain"), 1))
+    return results.groupBy("heuristic").pivot("ordering", ["bfs", "dfs", "random"]).agg(F.round(100 * F.avg("gain"), 1))
 
 
 def gain_by_family(results: DataFrame) -> DataFrame:
@@ -178,6 +178,15 @@ def predicted_shuffle_bytes(messages: int, row_bytes: int = 16) -> int:
     return messages * row_bytes
 
 
+def shuffle_written(spark) -> int:
+    """Shuffle bytes that all tasks of this application have written up to now; the difference
+    around a step is what the step moved."""
+    context = spark.sparkContext._jsc.sc()
+    context.listenerBus().waitUntilEmpty()
+    found = context.statusStore().executorList(False)
+    return sum(found.apply(i).totalShuffleWrite() for i in range(found.size()))
+
+
 def shuffle_bytes(event_log: str) -> int:
     """Shuffle bytes written by all tasks of a JSON event log."""
     import json

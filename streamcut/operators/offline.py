@@ -166,6 +166,87 @@ def offline_multilevel(arcs: DataFrame, vs: DataFrame, spec: Spec) -> DataFrame:
     return lookup
 
 
+def multilevel_lists(near: list[list[int]], k: int, capacity: int, seed: int = 42, coarsest: int = 40):
+    """Parts of a graph that one task holds: coarsened by heavy edges, grown, and refined on the
+    way back.  `near` lists the neighbours of vertices 0..n-1."""
+    import numpy as np
+
+    from ..functions.rng import draw
+
+    graph: list[dict[int, int]] = [dict.fromkeys(x, 1) for x in near]
+    weight, levels, turn = [1] * len(graph), [], 0
+    heaviest = max(2, capacity // 8)
+    while len(graph) > coarsest * k:
+        turn += 1
+        lots = np.random.default_rng(draw(seed, "coarsen", turn)).permutation(len(graph)).tolist()
+        to, size = [-1] * len(graph), 0
+        for v in lots:
+            if to[v] < 0:
+                mate, pull = -1, 0.0
+                for u, m in graph[v].items():
+                    if to[u] < 0 and weight[u] + weight[v] <= heaviest and m / weight[u] > pull:
+                        mate, pull = u, m / weight[u]
+                to[v] = size
+                if mate >= 0:
+                    to[mate] = size
+                size += 1
+        if size > 0.95 * len(graph):
+            break
+        levels.append((graph, weight, to))
+        up: list[dict[int, int]] = [{} for _ in range(size)]
+        heavy = [0] * size
+        for v, links in enumerate(graph):
+            a = to[v]
+            heavy[a] += weight[v]
+            row = up[a]
+            for u, m in links.items():
+                b = to[u]
+                if a != b:
+                    row[b] = row.get(b, 0) + m
+        graph, weight = up, heavy
+    rows = [(v, None, w) for v, w in enumerate(weight)] + [(v, u, m) for v, links in enumerate(graph) for u, m in links.items()]
+    grown = _grow(k, capacity, seed)(pd.DataFrame(rows, columns=["src", "dst", "m"], dtype=object).assign(dst=lambda d: d["dst"].astype("Int64")))
+    part = [0] * len(graph)
+    for v, p in zip(grown["v"], grown["part"]):
+        part[int(v)] = int(p)
+    part = _moved(graph, weight, part, k, capacity)
+    while levels:
+        graph, weight, to = levels.pop()
+        part = _moved(graph, weight, [part[x] for x in to], k, capacity)
+    return np.array(part, np.int64)
+
+
+def _moved(graph: list[dict[int, int]], weight: list[int], part: list[int], k: int, capacity: int, passes: int = 8) -> list[int]:
+    """Moves of single vertices that lessen the cut, or keep it and even out sizes; overfull parts
+    give up what costs least first."""
+    load = [0] * k
+    for v, p in enumerate(part):
+        load[p] += weight[v]
+    for _ in range(passes):
+        moves = 0
+        for v, links in enumerate(graph):
+            own, pull = part[v], {}
+            for u, m in links.items():
+                pull[part[u]] = pull.get(part[u], 0) + m
+            over = load[own] > capacity
+            if not over and len(pull) <= (own in pull):
+                continue
+            inside, best, best_key = pull.get(own, 0), own, (0, 0)
+            for p in range(k) if over else pull:
+                if p != own and load[p] + weight[v] <= capacity:
+                    key = (pull.get(p, 0) - inside, load[own] - load[p] - weight[v])
+                    if (over and best == own) or key > best_key:
+                        best, best_key = p, key
+            if best != own:
+                part[v] = best
+                load[own] -= weight[v]
+                load[best] += weight[v]
+                moves += 1
+        if not moves:
+            break
+    return part
+
+
 def optimal_bruteforce(arcs: list[tuple[int, int]], n: int, k: int, capacity: int) -> int:
     """Least number of cut edges over all assignments of vertices 0..n-1 (n up to 12)."""
     if n > 12:

@@ -13,6 +13,21 @@ from ..functions.rng import draw
 from ..plans.spec import Spec
 
 
+class Bigness:
+    """Whether an arrival's degree is high; asked once per arrival, in order."""
+
+    def __init__(self, spec: Spec, threshold: float, arrived: int = 0, degrees: int = 0):
+        self.running, self.x, self.threshold = spec.big.kind == "running_mean", spec.big.x, threshold
+        self.arrived, self.degrees = arrived, degrees
+
+    def __call__(self, deg: int) -> bool:
+        if not self.running:
+            return deg > self.threshold
+        self.arrived += 1
+        self.degrees += deg
+        return deg * self.arrived > self.x * self.degrees
+
+
 class State:
     """Sizes and loads of the partitions, and the rule that picks one."""
 
@@ -33,6 +48,13 @@ class State:
             got = self.drawn[key] = draw(self.spec.seed, "tie", *key)
         return got
 
+    def has_room(self, i: int, deg: int) -> bool:
+        if self.room is not None:
+            return self.room[i] > 0
+        if self.spec.balance == "edges":
+            return self.loads[i] + deg <= self.edge_capacity
+        return self.sizes[i] < self.capacity
+
     def open(self, deg: int) -> list[int]:
         if self.room is not None:
             return [i for i in range(self.k) if self.room[i] > 0]
@@ -89,6 +111,21 @@ class State:
     def greedy(self, counts, deg: int) -> int:
         return self.best([self.attraction(i, counts[i]) for i in range(self.k)], deg)
 
+    def greedy_near(self, near: dict[int, int], deg: int) -> int:
+        """`greedy` from the partitions that hold neighbours alone: with room left every penalty
+        is positive, so any of these beats all others."""
+        edge, top, same = self.spec.balance == "edges", None, []
+        for i, count in near.items():
+            if self.has_room(i, deg):
+                key = (self.attraction(i, count), -self.loads[i] if edge else 0, -self.sizes[i])
+                if top is None or key > top:
+                    top, same = key, [i]
+                elif key == top:
+                    same.append(i)
+        if top is None or not top[0] > 0:
+            return self.balanced(deg)
+        return same[0] if len(same) == 1 else max(same, key=lambda i: (self.tie(i), -i))
+
     def random_greedy(self, counts, deg: int, t: int) -> int:
         ready = set(self.open(deg))
         scores = [self.attraction(i, counts[i]) if i in ready else 0 for i in range(self.k)]

@@ -61,4 +61,4 @@ def place(vs_or_order: DataFrame, spec: Spec, n: int) -> DataFrame:
         return balanced(vs_or_order, spec.k, spec.seed, spec.ties)
     if spec.heuristic == "chunking":
         return chunking(vs_or_order, spec.k, spec.capacity(n))
-    return hashing(vs_or_order, spec.k)
+    return hashing(vs_or_order, spec.k, spec.hash_fn)

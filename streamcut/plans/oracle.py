@@ -64,11 +64,38 @@ ORDER = {
 }
 
 
+#: Steps of a search over one component: a queue that is read on, or a stack that is popped.
+_WALK = {
+    "bfs": """walk AS (
+  SELECT comp, [root] AS q, 0 AS i FROM roots UNION ALL
+  SELECT comp, list_concat(q, list_filter(nb.l, lambda x: NOT list_contains(q, x))), i + 1 FROM walk JOIN nb ON nb.v = q[i + 1] WHERE i < len(q))""",
+    "dfs": """walk AS (
+  SELECT comp, []::BIGINT[] AS q, [root] AS stack, 0 AS i FROM roots UNION ALL
+  SELECT comp, CASE WHEN list_contains(q, nb.v) THEN q ELSE list_append(q, nb.v) END,
+         CASE WHEN list_contains(q, nb.v) THEN stack[:-2] ELSE list_concat(stack[:-2], list_reverse(list_filter(nb.l, lambda x: NOT list_contains(q, x)))) END,
+         i + 1 FROM walk JOIN nb ON nb.v = stack[-1])""",
+}
+
+
+def searched(kind: str) -> str:
+    """CTEs up to ord for a search order: seeded roots and components, neighbours by hash."""
+    return f"""reach AS (SELECT v, v AS r FROM vs UNION SELECT reach.v, arcs.dst FROM reach JOIN arcs ON arcs.src = reach.r),
+comps AS (SELECT v, min(r) AS comp FROM reach GROUP BY v),
+roots AS (SELECT comp, first(v ORDER BY {_U32.format("'42:root:' || v")}, v) AS root FROM comps GROUP BY comp),
+nb AS (SELECT src AS v, list(dst ORDER BY {_U32.format("'42:' || dst")}, dst) AS l FROM arcs GROUP BY src),
+{_WALK[kind]},
+found AS (SELECT comp, q FROM walk QUALIFY row_number() OVER (PARTITION BY comp ORDER BY i DESC) = 1),
+ord AS (SELECT v, row_number() OVER (ORDER BY {_U32.format("'42:comp:' || comp")}, comp, pos) AS t
+        FROM (SELECT comp, unnest(q) AS v, unnest(range(1, len(q) + 1)) AS pos FROM found))"""
+
+
 def head(graph: str, order: str | None = None) -> str:
     """WITH clause up to e (edges), arcs, vs and ord."""
     text = f"""WITH RECURSIVE e AS ({GRAPH[graph]}),
 arcs AS (SELECT src, dst FROM e UNION SELECT dst, src FROM e),
 vs AS (SELECT DISTINCT src AS v FROM arcs)"""
+    if order in _WALK:
+        return f"{text},\n{searched(order)}"
     return text + (f",\nord AS ({ORDER[order]})" if order else "")
 
 
@@ -158,3 +185,34 @@ placed AS (SELECT o.v, o.t, x.p::INT AS part FROM ord o JOIN
 
 
 PARTS = "both_ends AS (SELECT e.src, e.dst, a.part AS p1, b.part AS p2, a.t AS t1, b.t AS t2 FROM e JOIN placed a ON a.v = e.src JOIN placed b ON b.v = e.dst)"
+
+
+def generated(kind: str, n: int, m: int) -> str:
+    """Degrees of a generated graph: n vertices and m edges per vertex, or 2^n vertices and m edges."""
+    u = lambda tag, *keys: _U32.format("'42:" + tag + ":' || " + " || ':' || ".join(keys))
+    if kind == "small_world":
+        rows = f"""SELECT s AS src, CASE WHEN {u("rewire", "s", "o")} < {int(0.1 * 4294967296)} THEN {u("far", "s", "o")} % {n} ELSE (s + o) % {n} END AS dst
+  FROM range({n}) a(s), range(1, {m // 2 + 1}) b(o)"""
+    else:
+        cuts = [int(x * 4294967296) for x in (0.45, 0.45 + 0.15, 0.45 + 0.15 + 0.15)]
+        x = u("rmat", "id", "level")
+        q = f"CASE WHEN {x} < {cuts[0]} THEN 0 WHEN {x} < {cuts[1]} THEN 1 WHEN {x} < {cuts[2]} THEN 2 ELSE 3 END"
+        rows = f"""SELECT sum((q // 2) * (1 << ({n} - level)))::BIGINT AS src, sum((q % 2) * (1 << ({n} - level)))::BIGINT AS dst
+  FROM (SELECT id, level::INT AS level, {q} AS q FROM range({m}) a(id), range(1, {n + 1}) b(level)) GROUP BY id"""
+    return f"""WITH rows AS ({rows}), arcs AS (SELECT src, dst FROM rows WHERE src <> dst UNION SELECT dst, src FROM rows WHERE src <> dst)
+SELECT count(*) AS vertices, min(d) AS min_deg, max(d) AS max_deg, round(avg(d), 6) AS avg_deg FROM (SELECT src, count(*) AS d FROM arcs GROUP BY src)"""
+
+
+METADATA = """
+WITH RECURSIVE h AS (SELECT page_id AS v, regexp_extract(url, '^[a-z]+://([^/]*)', 1) AS grp FROM pages),
+g AS (SELECT grp, count(*) AS m, row_number() OVER (ORDER BY count(*) DESC, grp) AS r FROM h GROUP BY grp),
+f AS (SELECT 0::BIGINT AS r, [0, 0, 0, 0]::BIGINT[] AS loads, NULL::VARCHAR AS grp, 0 AS part UNION ALL
+  SELECT g.r, list_transform(range(4), lambda i: loads[i + 1] + CASE WHEN i = list_position(loads, list_min(loads)) - 1 THEN m ELSE 0 END),
+         g.grp, list_position(loads, list_min(loads)) - 1 FROM f JOIN g ON g.r = f.r + 1)
+SELECT h.v, f.part::INT AS part FROM h JOIN f ON h.grp = f.grp"""
+
+KNN = """
+WITH e AS (SELECT vec_id AS v, embedding::DOUBLE[] AS x FROM embeddings),
+near AS (SELECT a.v AS a, b.v AS b FROM e a JOIN e b ON a.v <> b.v
+         QUALIFY row_number() OVER (PARTITION BY a.v ORDER BY list_cosine_similarity(a.x, b.x) DESC, b.v) <= 8)
+SELECT DISTINCT least(a, b) AS src, greatest(a, b) AS dst FROM near"""

@@ -11,11 +11,16 @@ HEURISTICS = (
 
 @dataclass(frozen=True)
 class BigRule:
-    """When a degree counts as high: above x times the mean, a quantile, or a fixed number."""
+    """When a degree counts as high: above x times the mean, above x times the mean of the
+    arrivals so far (which a loader knows in one pass), a quantile, or a fixed number."""
 
     kind: str = "mean"
     x: float = 2.0
 
+    def __post_init__(self):
+        if self.kind not in ("mean", "running_mean", "quantile", "fixed"):
+            raise ValueError(f"no rule named {self.kind}")
+
 
 @dataclass(frozen=True)
 class Spec:
@@ -33,6 +38,7 @@ class Spec:
     phi: float = 0.1
     steps: int = 50
     tries: int = 20
+    hash_fn: str = "mod"
 
     def __post_init__(self):
         if self.k < 1:
@@ -73,5 +79,7 @@ NAMED = {
 
 
 def named(name: str, k: int, **more) -> Spec:
+    if name.startswith("hashing_"):
+        return Spec(k=k, heuristic="hashing", weight="none", hash_fn=name.removeprefix("hashing_"), **more)
     heuristic, weight = NAMED[name]
     return Spec(k=k, heuristic=heuristic, weight=weight, **more)

@@ -8,12 +8,19 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    return (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints/streamcut").rstrip("/")
+    """The folder in `spark.checkpoint.dir`; a local one only where all runs on this machine."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+        folder = "file:///tmp/checkpoints/streamcut"
+    return folder.rstrip("/")
 
 
-def written(df: DataFrame, tag: str) -> DataFrame:
-    """`df` written as Parquet and read again: cuts the lineage and survives lost executors."""
+def written(df: DataFrame, tag: str, *parts: str) -> DataFrame:
+    """`df` written as Parquet, in a folder per value of `parts`, and read again: cuts the lineage
+    and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex[:12]}"
-    df.write.parquet(path)
+    (df.write.partitionBy(*parts) if parts else df.write).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
