@@ -14,7 +14,7 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
 from streamcut.operators import measures, orders  # noqa: E402
 from streamcut.operators.loader import fold_epochs, place  # noqa: E402
-from streamcut.operators.pagerank import pagerank  # noqa: E402
+from streamcut.operators.pagerank import Layout, iterate  # noqa: E402
 from streamcut.plans.experiments import prepared  # noqa: E402
 from streamcut.plans.spec import Spec, named  # noqa: E402
 from streamcut.plans.tables import written  # noqa: E402
@@ -47,14 +47,17 @@ def main() -> None:
     order = timed("order_random", lambda: written(orders.order_random(vs), "order"))
     natural = timed("order_natural", lambda: written(orders.order_natural(vs), "order"))
     n, m = vs.count(), edges.count()
-    for name, spec in (("hashing", named("hashing", 16)), ("ldg", named("ldg", 16)), ("balance_big", named("balance_big", 16)), ("ldg_edges", Spec(k=16, balance="edges", slack_pct=2))):
+    for name, spec in (("hashing", named("hashing", 16)), ("hashing_md5", named("hashing_md5", 16)), ("ldg", named("ldg", 16)), ("balance_big", named("balance_big", 16)), ("ldg_edges", Spec(k=16, balance="edges", slack_pct=2))):
         lookup = timed(f"place_{name}", lambda: written(place(arcs, natural, spec), "lookup"))  # noqa: B023
         facts[f"cut_{name}"] = measures.cut(edges, lookup).first()["cut_frac"]
-        if name in ("hashing", "ldg_edges"):
+        if name in ("hashing_md5", "ldg_edges"):
             facts[f"messages_{name}"] = measures.messages_naive(edges, lookup).first()[0]
             facts[f"combined_{name}"] = measures.messages_combined(edges, lookup).first()[0]
+            layout = timed(f"layout_{name}", lambda: Layout(edges, lookup, 16))  # noqa: B023
             for mode in ("naive", "combiner"):
-                timed(f"pagerank_{mode}_{name}", lambda: pagerank(edges, lookup, 16, mode=mode).agg(F.sum("rank")).first())  # noqa: B023
+                before = measures.shuffle_written(spark)
+                timed(f"pagerank_{mode}_{name}", lambda: iterate(layout, 5, mode=mode).agg(F.sum("rank")).first())  # noqa: B023
+                facts[f"shuffle_bytes_{mode}_{name}"] = measures.shuffle_written(spark) - before
     parallel = timed("place_ldg_8_loaders", lambda: written(fold_epochs(arcs, order, Spec(k=16), 8, first=4096), "lookup"))
     facts["cut_ldg_8_loaders"] = measures.cut(edges, parallel).first()["cut_frac"]
 

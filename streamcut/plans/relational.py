@@ -94,19 +94,15 @@ def join_asof(spark, sf):
 
 
 def join_cross_knn(spark, sf):
-    """Each of 20 fixed vectors with its nearest other, by cosine: a stated query set against all."""
-    e = _t(spark, sf, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("x"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, y: s + y)
-    asked = F.broadcast(e.where("vec_id < 20").select(F.col("vec_id").alias("q"), F.col("x").alias("y")))  # 20 rows
-    both = asked.join(e, F.col("q") != F.col("vec_id"))
-    sim = F.round(dot(F.col("x"), F.col("y")) / F.sqrt(dot(F.col("x"), F.col("x")) * dot(F.col("y"), F.col("y"))), 6)
-    return both.groupBy("q").agg(F.max(sim).alias("similarity"))
+    """Every vector's similarity to its nearest other, by cosine, in blocks."""
+    near = nearest(_t(spark, sf, "embeddings"), 1)
+    return near.select(F.col("vec_id").alias("q"), F.round("s", 6).alias("similarity"))
 
 
 def join_knn(spark, sf, k: int = 8):
     """Every vector with its k nearest others, by cosine, exactly."""
     near = nearest(_t(spark, sf, "embeddings"), k)
-    return near.select(F.col("vec_id").alias("q"), F.col("r").alias("place"), F.col("w").alias("vec_id"), F.round("s", 6).alias("similarity"))
+    return near.select(F.col("vec_id").alias("q"), F.col("r").alias("place"), F.col("w").alias("vec_id"), F.round("s", 9).alias("similarity"))
 
 
 def agg_distinct(spark, sf):
@@ -269,7 +265,11 @@ SQL = {
     "op_join_asof": """SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN event_id END IGNORE NULLS)
         OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS purchase_id FROM events""",
     "op_join_cross_knn": """SELECT q.vec_id AS q, max(round(list_cosine_similarity(q.embedding::DOUBLE[], e.embedding::DOUBLE[]), 6)) AS similarity
-        FROM embeddings q JOIN embeddings e ON q.vec_id < 20 AND q.vec_id <> e.vec_id GROUP BY 1""",
+        FROM embeddings q JOIN embeddings e ON q.vec_id <> e.vec_id GROUP BY 1""",
+    "op_join_knn": """WITH e AS (SELECT vec_id, embedding::DOUBLE[] AS x FROM embeddings)
+        SELECT a.vec_id AS q, row_number() OVER (PARTITION BY a.vec_id ORDER BY list_cosine_similarity(a.x, b.x) DESC, b.vec_id) AS place,
+               b.vec_id, round(list_cosine_similarity(a.x, b.x), 9) AS similarity
+        FROM e a JOIN e b ON a.vec_id <> b.vec_id QUALIFY place <= 8""",
     "op_agg_distinct": "SELECT o_custkey, count(DISTINCT l_suppkey) AS suppliers FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY 1",
     "op_agg_rollup": f"SELECT r_name, c_mktsegment, count(*) AS orders FROM {_SALES} GROUP BY ROLLUP (r_name, c_mktsegment)",
     "op_agg_cube": f"SELECT r_name, o_orderstatus, count(*) AS orders FROM {_SALES} GROUP BY CUBE (r_name, o_orderstatus)",
