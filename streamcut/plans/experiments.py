@@ -113,11 +113,11 @@ def k_scaling(spark: SparkSession, n: int = 50_000, ks=(2, 4, 8, 16, 32, 64), ed
     return run_cells(spark, made, some, ("bfs",), ks, (1,), split=True)
 
 
-LAYOUTS = ("hashing", "hashing_md5", "ldg_edges")
+LAYOUTS = ("hashing_md5", "ldg_edges")
 
 
 def pagerank_runs(edges_dir: DataFrame, k: int, repeats: int = 1, slack: int = 2, iterations: int = 5, kind: str = "natural") -> DataFrame:
-    """Hashing, by remainder and by md5, against edge-balanced linear greedy: cut, messages of both
+    """Hashing by md5 against edge-balanced linear greedy: cut, messages of both
     kinds, seconds to place and to lay out, seconds and shuffle bytes of each run."""
     spark = edges_dir.sparkSession
     arcs_dir = written(edges_dir, "dir")
