@@ -28,7 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, SharedTables, broadcast_if_small
+from .common import WORD, SharedTables, broadcast_if_small, without
 
 #: Fixed values of the weighting: by rank of the source, repeating; share of all words; cap.
 WEIGHTS = (5.0, 2.0, 1.0)
@@ -139,29 +139,44 @@ def tilted(kept: SharedTables, sized: DataFrame, goals: DataFrame, cap: float =
     return state.withColumn("_theta", F.lit(theta)).withColumn("_mean", F.lit(mean))
 
 
-def _sized(docs: DataFrame, id_col: str, text_col: str, source_col: str) -> DataFrame:
-    return docs.select(
+def _sized_columns(id_col: str, text_col: str, source_col: str) -> list[Column]:
+    return [
         F.col(id_col).cast("long").alias("doc_id"),
         F.col(source_col).cast("string").alias("mix_source"),
         word_count(F.col(text_col)).alias("size"),
-    )
+    ]
+
+
+def _sized(docs: DataFrame, id_col: str, text_col: str, source_col: str) -> DataFrame:
+    return docs.select(*_sized_columns(id_col, text_col, source_col))
 
 
-def _taken(kept: SharedTables, sized: DataFrame, seed: str, weights, share, cap) -> DataFrame:
+def _goals(kept: SharedTables, sized: DataFrame, weights, share, cap) -> DataFrame:
+    """Per source what the rates of its documents follow from."""
     totals = sized.groupBy("mix_source").agg(F.sum("size").alias("source_size"), F.count("*").alias("rows"))
     goals = tilted(kept, sized, kept.put("goals", targets(kept, totals, weights, share, cap)), cap)
     goals = goals.withColumn("_ranges", F.ceil(F.col("rows") / F.lit(RANGE_ROWS)) * 16).drop("rows").withColumnRenamed("mix_source", "_goal_source")
-    rows = sized.join(broadcast_if_small(goals, goals.count()), F.col("mix_source").eqNullSafe(F.col("_goal_source"))).drop("_goal_source")
+    return kept.put("rates", goals)
+
+
+def _lined(rows: DataFrame, goals: DataFrame, seed: str, cap: float) -> DataFrame:
+    """`rows` (doc_id, mix_source, size and others) with their rate, the copies it gives whole, and
+    the place on the line where its fraction becomes one more (null: never)."""
+    rows = rows.join(broadcast_if_small(goals, goals.count()), F.col("mix_source").eqNullSafe(F.col("_goal_source"))).drop("_goal_source")
     whole_rate = F.when(F.col("target") > 0, F.lit(float(cap))).otherwise(F.lit(0.0))
     rows = rows.withColumn("_x", F.log1p("size") - F.col("_mean")).withColumn("rate", F.when(F.col("_m").isNotNull(), _rate(cap)).otherwise(whole_rate))
     rows = rows.withColumn("_q", F.when(F.col("size") > 0, F.floor(F.col("rate") * F.lit(float(GRAIN)) + F.lit(0.5))).otherwise(0))
     rows = rows.withColumn("_whole", F.floor(F.col("_q") / F.lit(GRAIN))).withColumn("_part", F.pmod("_q", F.lit(GRAIN)))
-    draw = seeded_unit(F.col("doc_id"), seed)
-    line = F.when(F.col("_part") > 0, draw * F.lit(float(GRAIN)) / F.col("_part"))  # uniform below rising odds; null: never
+    line = seeded_unit(F.col("doc_id"), seed) * F.lit(float(GRAIN)) / F.col("_part")  # uniform below rising odds
+    return rows.withColumn("_line", F.when(F.col("_part") > 0, line))
+
+
+def _taken(kept: SharedTables, sized: DataFrame, goals: DataFrame, seed: str, cap: float) -> DataFrame:
+    rows, line, draw = _lined(sized, goals, seed, cap), F.col("_line"), seeded_unit(F.col("doc_id"), seed)
     # By the logarithm no range holds more than some 30 times its share, whatever the fractions.
     place = F.when(line.isNotNull(), F.log2(F.lit(1.0) + line) / F.lit(21.0)).otherwise(F.lit(1.0) + draw)
     rows = rows.select(
-        "doc_id", "mix_source", "size", "source_size", "target", "rate", "_whole", line.alias("_line"),
+        "doc_id", "mix_source", "size", "source_size", "target", "rate", "_whole", "_line",
         F.floor(place * F.col("_ranges")).alias("_range"),
     )
     rows = kept.put("rated", rows)
@@ -192,7 +207,8 @@ def mix(
     """One row per document: its size, its source's size and target, its rate and words taken."""
     kept = SharedTables(docs.sparkSession, "mixing")
     sized = kept.put("sized", _sized(docs, id_col, text_col, source_col))
-    return _taken(kept, sized, seed, weights, share, cap).select("doc_id", "size", "source_size", "target", "taken", "rate")
+    goals = _goals(kept, sized, weights, share, cap)
+    return _taken(kept, sized, goals, seed, cap).select("doc_id", "size", "source_size", "target", "taken", "rate")
 
 
 def copies(docs: DataFrame, seed: str = "mix:", weights=WEIGHTS, share=TOTAL_SHARE, cap=MOST_COPIES) -> DataFrame:
@@ -203,15 +219,30 @@ def copies(docs: DataFrame, seed: str = "mix:", weights=WEIGHTS, share=TOTAL_SHA
     """
     kept = SharedTables(docs.sparkSession, "mixing-copies")
     sized = kept.put("sized", _sized(docs, "doc_id", "text", "source"))
-    took = _taken(kept, sized, seed, weights, share, cap)
+    goals = _goals(kept, sized, weights, share, cap)
+    took = _taken(kept, sized, goals, seed, cap)
     times = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + F.lit(0.5))).otherwise(0).cast("int")
-    took = kept.put("times", took.select(F.col("doc_id").alias("_mix_id"), F.col("mix_source").alias("_mix_source"), F.col("size").alias("_mix_size"), times.alias("_times")))
+    columns = [F.col("doc_id").alias("_mix_id"), F.col("mix_source").alias("_mix_source"), F.col("size").alias("_mix_size"), "_whole", "_line"]
+    took = kept.put("times", took.select(*columns, times.alias("_times")))
     shared = kept.put("shared-ids", took.groupBy("_mix_id").count().where("count > 1 or _mix_id is null").select(F.col("_mix_id").alias("_shared")))
     some = not shared.isEmpty()
     key = F.col("doc_id").cast("long")
-    alone = took.join(shared, F.col("_mix_id") == F.col("_shared"), "left_anti").where("_mix_id is not null and _times > 0") if some else took.where("_times > 0")
-    once = docs.join(alone, key == F.col("_mix_id"))
-    out = once.withColumn("_copy", F.explode(F.sequence(F.lit(1), "_times"))).select(*[docs[c] for c in docs.columns])
+    # Each source's fractions fill up in their order, so those that give a copy end at one document:
+    # it alone travels, and the texts stay where they are.
+    alone = took.join(shared, F.col("_mix_id") == F.col("_shared"), "left_anti").where("_mix_id is not null") if some else took
+    ends = alone.where("_line is not null and _times > _whole").groupBy(F.col("_mix_source").alias("_end_source"))
+    ends = ends.agg(F.max(F.struct(F.col("_line").alias("l"), F.col("_mix_id").alias("i"), F.col("_mix_size").alias("s"))).alias("_end"))
+    ends = kept.put("ends", ends)
+    once = docs.where(key.isNotNull()) if some else docs
+    if some:
+        ids = shared.where("_shared is not null")
+        once = without(once, key, ids, ids.count())
+    once = once.select(F.struct(*docs.columns).alias("_doc"), *_sized_columns("doc_id", "text", "source"))
+    once = _lined(once, goals, seed, cap).join(broadcast_if_small(ends, ends.count()), F.col("mix_source").eqNullSafe(F.col("_end_source")), "left")
+    here = F.struct(F.col("_line").alias("l"), F.col("doc_id").alias("i"), F.col("size").alias("s"))
+    more = F.when(F.col("_line").isNotNull() & (here <= F.col("_end")), 1).otherwise(0)
+    once = once.withColumn("_times", (F.col("_whole") + more).cast("int")).where("size > 0 and _times > 0")
+    out = once.withColumn("_copy", F.explode(F.sequence(F.lit(1), "_times"))).select("_doc.*")
     if not some:
         return out
     held = docs.join(shared, key.eqNullSafe(F.col("_shared")), "left_semi")
