@@ -34,7 +34,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from .common import LOWER, UPPER, null_safe_text
+from .common import LOWER, UPPER, lean, null_safe_text, small_batches
 
 #: Bytes of distinct text that a table may hold before it flushes or is partitioned again.
 TABLE_BYTES = 48 << 20
@@ -285,6 +285,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ta
 
     Rows that repeat both id and text share the verdict, so all of them stay or none.
     """
+    small_batches(docs.sparkSession)
     names = [f"c{i}" for i in range(len(docs.columns))]
     plain = docs.toDF(*names)
     at, key = names[docs.columns.index(text_col)], names[docs.columns.index(id_col)]
@@ -295,9 +296,9 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ta
     h = F.xxhash64(F.translate(null_safe_text(at), UPPER, LOWER))
     rows = plain.select(h.alias("h"), F.col(key).cast("long").alias("id"), *cols)
     text_at = names.index(at) if at in strings else len(names)
-    met = rows.mapInArrow(_merge_rows(text_at, table_bytes), WHOLE).repartition("h")
+    met = rows.mapInArrow(lean(_merge_rows(text_at, table_bytes)), WHOLE).repartition("h")
     whole = rows.drop("h", "id").schema
-    stay = met.mapInArrow(_grace(table_bytes, partial(RowTable, text_at), _rows_of(to_arrow_schema(whole))), whole)
+    stay = met.mapInArrow(lean(_grace(table_bytes, partial(RowTable, text_at), _rows_of(to_arrow_schema(whole)))), whole)
     return stay.select(*[(F.col(n).cast("string") if n in strings else F.col(n)).alias(c) for n, c in zip(names, docs.columns)])
 
 

@@ -3,11 +3,13 @@
 import random
 import string
 
+import psutil
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from streamcut.llm import exact_dedup, jaccard, mixing
-from streamcut.llm.common import without
+from streamcut.llm import exact_dedup, jaccard, mixing, quality
+from streamcut.llm.common import lean, without
 from streamcut.operators.measures import shuffle_written
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -89,3 +91,40 @@ def test_marked_numbers_are_left_out_exactly(spark, limit):
     got = without(docs, F.col("doc_id"), ids, 200, limit)
     assert got.columns == docs.columns
     assert sorted(int(r["text"]) for r in got.collect()) == [i for i in range(-300, 300) if i % 7 == 0 or i % 3]
+
+
+@pytest.mark.parametrize("step", ["quality", "exact", "near"])
+def test_few_documents_go_to_a_python_task_at_once(spark, step):
+    """Batches of 10,000 documents were tens of MB in the JVM and in each worker."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    was = spark.conf.get(name)
+
+    def counted(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([batch.num_rows])], names=["n"])
+
+    docs = spark.range(0, 5000, numPartitions=1).selectExpr("id doc_id", "concat('a text of ', id) text")
+    try:
+        if step == "quality":
+            quality.keep_good(docs, (None, None))
+        elif step == "exact":
+            exact_dedup.keep_one(docs)
+        else:
+            jaccard.Join(docs)
+        sizes = docs.mapInArrow(counted, "n long").collect()
+        assert sum(r["n"] for r in sizes) == 5000 and max(r["n"] for r in sizes) <= 2000
+    finally:
+        spark.conf.set(name, was)
+
+
+def test_a_task_gives_back_what_it_freed():
+    held = []
+
+    def run(batches):
+        blocks = [pa.concat_arrays([pa.array(range(2000))] * 2) for _ in range(4000)]
+        held.append(psutil.Process().memory_info().rss)
+        del blocks
+        yield from batches
+
+    assert list(lean(run)(iter([1, 2]))) == [1, 2]
+    assert held[0] - psutil.Process().memory_info().rss > 80 << 20
